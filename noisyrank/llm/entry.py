@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from noisyrank.llm import exact_dedup, line_dedup, mixing
+from noisyrank.llm import exact_dedup, line_dedup, mixing, sentencepiece_codec, simhash, token_shards
 
 QUERIES = {
     "op2_line_dedup": line_dedup.op2_line_dedup,
+    "op3_token_shards": token_shards.op3_token_shards,
     "op4_mixing": mixing.op4_mixing,
     "op5_exact_dedup": exact_dedup.op5_exact_dedup,
+    "op7_sentencepiece": sentencepiece_codec.op7_sentencepiece,
+    "op10_simhash_near_dedup": simhash.op10_simhash_near_dedup,
 }
 ORACLE_SQL = {
     "op2_line_dedup": line_dedup.SQL,
