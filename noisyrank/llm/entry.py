@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from noisyrank.llm import exact_dedup, line_dedup, mixing, sentencepiece_codec, simhash, token_shards
+from noisyrank.llm import exact_dedup, line_dedup, mixing, sentencepiece_codec, simhash, token_shards, topk_search
 
 QUERIES = {
+    "op1_exact_topk": topk_search.op1_exact_topk,
     "op2_line_dedup": line_dedup.op2_line_dedup,
     "op3_token_shards": token_shards.op3_token_shards,
     "op4_mixing": mixing.op4_mixing,
@@ -13,6 +14,7 @@ QUERIES = {
     "op10_simhash_near_dedup": simhash.op10_simhash_near_dedup,
 }
 ORACLE_SQL = {
+    "op1_exact_topk": topk_search.SQL,
     "op2_line_dedup": line_dedup.SQL,
     "op4_mixing": mixing.SQL,
     "op5_exact_dedup": exact_dedup.SQL,
