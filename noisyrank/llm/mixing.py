@@ -126,7 +126,8 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     cut = laid.select("*", F.explode_outer(spans).alias("block")).selectExpr(
         "*", f"greatest(start - block * {block_words}, 0) AS low", f"least(start + size - block * {block_words}, {block_words}) AS high"
     )
-    met = cut.join(used, ["place", "block"], "left")
+    # Sizes of exploded rows are underestimated; neither side is small, so neither may be broadcast.
+    met = cut.join(used.hint("merge"), ["place", "block"], "left")
     got = F.when(F.col("most").isNotNull(), F.greatest(F.least("high", "most") - F.col("low"), F.lit(0)))
     whole = ["doc_id", "source", "place", "b", "nth", "size", "source_size", "target"]
     return met.groupBy(*whole).agg(F.coalesce(F.sum(got), F.lit(0)).cast("long").alias("taken")).select("doc_id", "size", "source_size", "target", "taken", "source", "place")
