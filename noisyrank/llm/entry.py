@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from noisyrank.llm import exact_dedup, language_id, line_dedup, mixing, sentencepiece_codec, simhash, token_shards, topk_search, toxicity
+from noisyrank.llm import exact_dedup, language_id, line_dedup, mixing, pii, sentencepiece_codec, simhash, token_shards, topk_search, toxicity
 
 QUERIES = {
     "op1_exact_topk": topk_search.op1_exact_topk,
@@ -13,6 +13,7 @@ QUERIES = {
     "op6_toxicity": toxicity.op6_toxicity,
     "op7_sentencepiece": sentencepiece_codec.op7_sentencepiece,
     "op8_language_id": language_id.op8_language_id,
+    "op9_pii": pii.op9_pii,
     "op10_simhash_near_dedup": simhash.op10_simhash_near_dedup,
 }
 ORACLE_SQL = {
