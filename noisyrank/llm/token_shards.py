@@ -34,8 +34,9 @@ from noisyrank.plans.scratch import Stored, shared_path
 
 MAGIC, HEADER = b"TOKSHRD1", 504
 LEVELS, SPARSE = 40, 1.6
-SHARD_IDS, PART_CHARS, CACHE = 16_000_000, 4_000_000, 400_000
+SHARD_IDS, PART_CHARS, CACHE, JOINED = 16_000_000, 4_000_000, 600_000, 1000
 _CUT = re.compile(r" (?=\S)")
+_CORE = re.compile(r"( ?[A-Za-zÀ-ÖØ-öø-ɏ]+)(?=[^\w\s]|$)")
 
 
 def mixed(keys: np.ndarray, seed: int) -> np.ndarray:
@@ -185,10 +186,44 @@ class Tokens:
         self.kind = f"<u{self.width}"
         self.end = np.array([end_id], self.kind).tobytes()
         self.known: dict[str, bytes] = {}
+        vocabulary = self.library.get_vocab()
+        self.opens = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.opens[[i for t, i in vocabulary.items() if t[0] == "Ġ"]] = True
 
     def _encoded(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.kind).tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def _encoded_words(self, words: list[str]) -> list[bytes]:
+        """Ids of words that are a space and letters: many are one text, in which just their first tokens begin with the space."""
+        out: list[bytes] = []
+        lots = [words[i : i + JOINED] for i in range(0, len(words), JOINED)]
+        for lot, got in zip(lots, self.library.encode_batch_fast(["".join(lot) for lot in lots], add_special_tokens=False), strict=True):
+            ids = np.array(got.ids, self.kind)
+            starts = (np.flatnonzero(self.opens[ids]) * self.width).tolist()
+            if len(starts) != len(lot):
+                out += self._encoded(lot)
+                continue
+            packed = ids.tobytes()
+            out += [packed[a:b] for a, b in zip(starts, [*starts[1:], len(packed)], strict=True)]
+        return out
+
+    def _learn(self, pieces: list[str]) -> None:
+        """Add pieces to those known: a word before a mark is a token of its own to the library, hence is encoded apart from what follows."""
+        known, halves, cores, rests = self.known, [], set(), set()
+        for piece in pieces:
+            m = _CORE.match(piece)
+            core, rest = (m[1], piece[m.end() :]) if m else ("", piece)
+            halves.append((core, rest))
+            if core and core not in known:
+                (cores if core[0] == " " else rests).add(core)
+            if rest and rest not in known:
+                rests.add(rest)
+        for texts, encode in ((list(cores), self._encoded_words), (list(rests), self._encoded)):
+            if texts:
+                known.update(zip(texts, encode(texts), strict=True))
+        known[""] = b""
+        known.update((piece, known[core] + known[rest]) for piece, (core, rest) in zip(pieces, halves, strict=True))
+
     def encode(self, texts: list[str]) -> list[bytes]:
         if not self.apart:
             return [b + self.end for b in self._encoded(texts)]
@@ -200,8 +235,7 @@ class Tokens:
             pieces = _CUT.split(text)
             pieces[1:] = [" " + p for p in pieces[1:]]
             cut.append(pieces)
-        new = list(set().union(*cut).difference(known))
-        known.update(zip(new, self._encoded(new), strict=True))
+        self._learn(list(set().union(*cut).difference(known)))
         return [b"".join([*map(known.__getitem__, pieces), self.end]) for pieces in cut]
 
 

@@ -49,7 +49,7 @@ def test_perfect_hash_is_minimal(keys):
 
 
 @settings(max_examples=200, deadline=None)
-@given(st.text(alphabet=" \n\t\x1c\x85\xa0 ab1'sé.<|>日", max_size=30))
+@given(st.text(alphabet=" \n\t\x1c\x85\xa0 ab1'sé.<|>日²_\u0301", max_size=30))
 def test_pieces_between_spaces_are_encoded_apart(text):
     tokens = T.Tokens(T.default_tokenizer(), 0)
     assert tokens.apart
