@@ -170,3 +170,20 @@ SELECT record_id, name, entity, weight, words, grams, initials, initial_set, coa
   SELECT *, row_number() OVER (ORDER BY md5(concat('second', @str(record_id))), record_id) AS nth FROM {author_rows}
 ) WHERE nth <= 1700
 """)
+
+# Groups of equal rows, as the first level's merge leaves them.
+V.add("exam_groups", """
+SELECT min(record_id) AS group_id, round(sum(weight), 2) AS size, count(*) AS n_members, min(entity) AS entity, name, class, school, birth_date,
+  any_value(grams) AS grams, any_value(initial_set) AS initial_set FROM {exam_rows} GROUP BY name, class, school, birth_date
+""")
+V.add("author_names", """
+SELECT name, min(record_id) AS id, count(*) AS n, any_value(words) AS words, any_value(grams) AS grams, any_value(initials) AS initials, any_value(initial_set) AS initial_set, any_value(last) AS last
+FROM {author_rows} GROUP BY name
+""")
+V.add("name_pairs", """
+SELECT a.name AS name_a, b.name AS name_b, a.words AS words_a, b.words AS words_b, a.grams AS grams_a, b.grams AS grams_b
+FROM {author_names} a JOIN {author_names} b ON a.last = b.last AND a.name < b.name
+""")
+V.add("exam_urgent", """
+SELECT r.* FROM {exam_rows} r JOIN {orders} ON o_orderkey = @div(r.record_id; 1000000000) WHERE o_orderpriority = '1-URGENT'
+""")
