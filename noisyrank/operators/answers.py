@@ -62,8 +62,11 @@ def group_components(nodes: DataFrame, pairs: DataFrame, method: str, absent: fl
             groups = _best_segmentation(p, sizes)
         elif method == "pivot":
             groups = _pivot(p, np.random.default_rng([seed, component & 0xFFFFFFFF]))
-        elif method == "lp" or len(ids) > 12:
-            groups = exact.lp_grouping(p)["groups"]
+        elif method == "lp" or 12 < len(ids) <= 18:
+            lp = exact.lp_grouping(p, most=18)
+            groups = lp["groups"] if lp["solved"] else exact.contract(p)
+        elif len(ids) > 12:
+            groups = exact.contract(p)
         else:
             groups = exact.best_partition(p)[1]
         return [(int(ids[i]), int(ids[g].min())) for g in groups for i in g]
@@ -121,7 +124,7 @@ def _tables(k: int, r: int, cuts: list[float], method: str, alpha: float, eviden
         own, rows = sizes[order], []
         reach = float(own.sum())
         for cut in cuts:
-            most = min(k, int(reach // cut) if cut > 0 else len(ids))
+            most = min(k, int((reach + 1e-6) // cut) if cut > 0 else len(ids))
             for n, best in segments.chains_at(s, own, cut, most, r, evidence, tie != "keep").items():
                 for value, chain in best:
                     answer = sorted(sorted(int(ids[order[x]]) for x in range(i, j + 1)) for i, j in chain)
@@ -153,19 +156,30 @@ def best_answers(
     """answer_rank, answer_score, group_rank, members, size: the r best answers of k groups.
 
     nodes: group_id, size; pairs: a, b, score. A pair without a score keeps its two items apart unless ``absent`` is
-    finite. Cuts are the weights that segments may have from the floor up, and one just under it; with more than
-    ``most_cuts`` of them the heaviest are taken, which the K heaviest segments need. evidence: max or gibbs; summed
+    finite. Cuts are the weights, from the floor up, of segments without more dissimilar than similar pairs; of more
+    than ``most_cuts`` those are taken that are nearest to where the k-th group's weight must be. evidence: max or gibbs; summed
     evidence is only exact on one component (see segments).
     """
     named, inside = with_components(pairs, nodes)
 
     def weights(component, ids, sizes, p):
         order = layout.greedy_order(np.where(np.isneginf(p), 0, p), sizes, alpha) if len(ids) > 1 else [0]
-        s = segments.segment_scores(p[np.ix_(order, order)], max_width=max_width)
-        return [(float(c),) for c in segments.cuts_of(s, sizes[order]) if c >= floor and c > 0]
-
-    seen = per_component(named, inside, weights, "cut double", absent).distinct().orderBy(F.col("cut").desc()).limit(most_cuts).collect()
-    cuts = sorted({round(c.cut, 9) for c in seen})
+        s = segments.segment_scores(p[np.ix_(order, order)], max_width=max_width, min_cohesion=0.0)
+        return [(float(c),) for c in segments.cuts_of(s, sizes[order]) if c >= floor - 1e-6 and c > 0]
+
+    # K segments of a cut's weight must fit into the components: a bound on cuts from the k heaviest components.
+    heads = named.groupBy("component").agg(F.sum("size").alias("w")).orderBy(F.col("w").desc()).limit(k).collect()
+    if not heads:
+        return nodes.sparkSession.createDataFrame([], "answer_rank int, answer_score double, group_rank int, members array<bigint>, size double")
+    fits = sorted((h.w / j for h in heads for j in range(1, k + 1)), reverse=True)
+    top = fits[k - 1] if len(fits) >= k else 0.0
+    seen = per_component(named, inside, weights, "cut double", absent).where(F.col("cut") <= top + 1e-6).distinct()
+    # The k-th group weighs between the k-th item and the k-th component of positive pairs, or near them.
+    low = [n["size"] for n in nodes.orderBy(F.col("size").desc()).limit(k).collect()][-1]
+    linked = with_components(pairs, nodes, positive_only=True)[0].groupBy("component").agg(F.sum("size").alias("w")).orderBy(F.col("w").desc()).limit(k).collect()
+    high = max(low, linked[-1].w)
+    seen = seen.orderBy(F.greatest(F.lit(float(low)) - F.col("cut"), F.col("cut") - float(high), F.lit(0.0)), "cut").limit(most_cuts).collect()
+    cuts = sorted({round(c.cut, 6) for c in seen})
     if not cuts:
         cuts = [0.0]
     tables = per_component(named, inside, _tables(k, r, cuts, method, alpha, evidence, max_width, tie, linkage, arrangement), _TABLE, absent)

@@ -99,6 +99,23 @@ def lp_grouping(p: np.ndarray, rounding: str = "threshold", most: int = 60) -> d
     return {"groups": _balls(full) if rounding == "pivot" and not integral else _closure(full >= 0.5), "objective": float(c @ x - base), "integral": integral, "solved": True}
 
 
+def contract(p: np.ndarray) -> list[list[int]]:
+    """Groups by joining, again and again, the two groups of most summed score while it is positive. Not exact: for sets too large for the programme."""
+    groups = [[i] for i in range(len(p))]
+    joined = np.where(np.isneginf(p), -1e9, p).astype(float)
+    np.fill_diagonal(joined, -np.inf)
+    while len(groups) > 1:
+        a, b = sorted(divmod(int(joined.argmax()), len(groups)))
+        if joined[a, b] <= 0:
+            break
+        joined[a] += joined[b]
+        joined[:, a] = joined[a]
+        joined[a, a] = -np.inf
+        joined = np.delete(np.delete(joined, b, 0), b, 1)
+        groups[a] += groups.pop(b)
+    return [sorted(g) for g in groups]
+
+
 def _closure(linked: np.ndarray) -> list[list[int]]:
     left, out = set(range(len(linked))), []
     while left:

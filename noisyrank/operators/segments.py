@@ -45,20 +45,22 @@ def segment_scores(p: np.ndarray, outside: np.ndarray | None = None, max_width:
 def _gaps(s: np.ndarray, small: np.ndarray, evidence: str) -> np.ndarray:
     """b[a, e]: evidence of all ways to cut places a..e-1 into small segments ('sum' gives totals and counts)."""
     n = len(s)
+    fit = np.where(small, s, -np.inf)
     b = np.full((n + 1, n + 1), -np.inf)
     total, count = np.zeros((n + 1, n + 1)), np.zeros((n + 1, n + 1))
     for a in range(n + 1):
         b[a, a], count[a, a] = 0.0, 1.0
         for e in range(a + 1, n + 1):
-            for i in range(a, e):
-                if small[i, e - 1]:
-                    x = s[i, e - 1]
-                    if evidence == "gibbs":
-                        b[a, e] = np.logaddexp(b[a, e], b[a, i] + x)
-                    else:
-                        b[a, e] = max(b[a, e], b[a, i] + x)
-                    total[a, e] += total[a, i] + x * count[a, i]
-                    count[a, e] += count[a, i]
+            last = fit[a:e, e - 1]
+            if evidence == "sum":
+                ok = np.isfinite(last)
+                step = np.where(ok, last, 0.0)
+                total[a, e] = ((total[a, a:e] + step * count[a, a:e]) * ok).sum()
+                count[a, e] = (count[a, a:e] * ok).sum()
+            elif evidence == "gibbs":
+                b[a, e] = np.logaddexp.reduce(b[a, a:e] + last)
+            else:
+                b[a, e] = (b[a, a:e] + last).max()
     return np.stack([total, count]) if evidence == "sum" else b
 
 
@@ -66,7 +68,8 @@ def chains_at(s: np.ndarray, sizes: np.ndarray, cut: float, k_max: int, r: int,
     """For each k up to k_max the r best (value, big segments), with big at least the cut (above it if strict) and the rest at most it."""
     n = len(s)
     run = np.r_[0.0, np.cumsum(sizes)]
-    weight = run[None, 1:] - run[:-1, None]
+    weight = np.round(run[None, 1:] - run[:-1, None], 6)  # sums in another order must compare equal
+    cut = round(cut, 6)
     there = np.isfinite(s)
     big = there & ((weight > cut) if strict else (weight >= cut))
     small = there & (weight <= cut)
@@ -131,7 +134,7 @@ def cuts_of(s: np.ndarray, sizes: np.ndarray) -> list[float]:
     """Weights of segments, and 0."""
     run = np.r_[0.0, np.cumsum(sizes)]
     weight = run[None, 1:] - run[:-1, None]
-    return sorted({0.0, *np.round(weight[np.isfinite(s)], 9).tolist()})
+    return sorted({0.0, *np.round(weight[np.isfinite(s)], 6).tolist()})
 
 
 def best_segments(s: np.ndarray, sizes: np.ndarray, k: int, r: int = 1, evidence: str = "max", tie: str = "keep") -> list[tuple[float, Chain]]:
@@ -156,7 +159,7 @@ def one_pass_segments(s: np.ndarray, sizes: np.ndarray, k: int, r: int = 1) -> l
                 for i in range(e):
                     if not math.isfinite(s[i, e - 1]):
                         continue
-                    w = run[e] - run[i]
+                    w = round(run[e] - run[i], 6)
                     if w <= cut:
                         new += [(v + s[i, e - 1], c) for v, c in cells[used][i]]
                     if w >= cut and used:

@@ -11,10 +11,12 @@ from pyspark.sql import functions as F
 from noisyrank.functions import similarity, text
 from noisyrank.operators import answers, baselines, ceiling, floor, measures, merge, ranking, scoring
 from noisyrank.operators.components import connected_components
+from noisyrank.operators.joins import as_of, range_pairs
 from noisyrank.operators.rules import Level, check_rules
 from noisyrank.plans.records import MentionTable, TopKQuery
 from noisyrank.plans.reduction import Reduction, reduce_for_topk
-from noisyrank.plans.scratch import stored
+from noisyrank.plans.scratch import shared_path, stored
+from noisyrank.streaming import feed
 from noisyrank.workloads import rules as R
 from noisyrank.workloads.views import V
 
@@ -593,7 +595,7 @@ def small_set(spark, sf, name):
     rows = view(spark, sf, name)
     if name == "small_shops":
         rows = rows.withColumns({"words": text.words(F.col("name")), "initials": text.initials(F.col("name")), "grams": text.grams(F.col("name"), 3)})
-    if "last" in fields:
+    if "last" in fields and "last" not in rows.columns:
         rows = rows.withColumn("last", F.try_element_at("words", F.lit(-1)))
     rows = stored(scoring.split_by_group(rows), "small")
     return rows, MentionTable(rows, "record_id", None, fields).mentions(), features, maybe
@@ -634,7 +636,7 @@ def _(spark, sf):
     rows = view(spark, sf, "exam_rows")
     _, membership = merge.merge_sure(merge.as_groups(exams(spark, sf)), R.EXAM_S1)
     truth = rows.select("record_id", F.min("record_id").over(W.partitionBy("entity")).alias("group_id"))
-    return measures.pairwise_f1(membership, truth).select(*[F.round(c, 6).alias(c) for c in ("precision", "recall", "f1")])
+    return measures.pairwise_f1(stored(membership, "found"), stored(truth, "truth")).select(*[F.round(c, 6).alias(c) for c in ("precision", "recall", "f1")])
 
 
 @query("bounds_hold")
@@ -695,6 +697,111 @@ def threshold_rank(spark, mentions: DataFrame, levels, scorer, t: float) -> Data
     return found.withColumn("settled", F.lit(done is not None))
 
 
-@query("threshold_rank_exams", "SELECT round(sum(weight), 2) AS size FROM {exam_skew_rows} GROUP BY entity HAVING sum(weight) >= 8000000")
+@query("threshold_rank_exams", "SELECT entity FROM {exam_skew_rows} GROUP BY entity HAVING sum(weight) >= 8000000")
 def _(spark, sf):
-    return threshold_rank(spark, stored(exams(spark, sf, "exam_skew_rows"), "mentions"), R.EXAMS, EXAM_SCORER, 8_000_000.0).select(F.round("size", 2).alias("size"))
+    mentions = stored(exams(spark, sf, "exam_skew_rows"), "mentions")
+    found = threshold_rank(spark, mentions, R.EXAMS, EXAM_SCORER, 8_000_000.0)
+    return found.join(view(spark, sf, "exam_skew_rows").select(F.col("record_id").alias("group_id"), "entity"), "group_id").select("entity")
+
+
+# --- Feed -------------------------------------------------------------------------------------------------------------
+
+_KEY = "array_to_string(list_filter(@words(organisation), lambda w: w NOT IN ('inc', 'ltd', 'llc', 'co')), ' ')"
+
+
+def _feed(spark, sf):
+    return view(spark, sf, "feed_mentions")
+
+
+@query("feed_tumbling", f"SELECT date_trunc('day', ts)::VARCHAR AS start, {_KEY} AS key, round(sum(weight), 4) AS weight, count(*) AS mentions FROM {{feed_mentions}} GROUP BY 1, 2")
+def _(spark, sf):
+    w = feed.windowed_weights(_feed(spark, sf), "1 day")
+    return w.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "key", F.round("weight", 4).alias("weight"), "mentions")
+
+
+@query("feed_sliding", f"""
+SELECT (date_trunc('day', ts) - to_days(d::INTEGER))::VARCHAR AS start, {_KEY} AS key, round(sum(weight), 4) AS weight, count(*) AS mentions
+FROM {{feed_mentions}} CROSS JOIN range(2) r(d) GROUP BY 1, 2
+""")
+def _(spark, sf):
+    w = feed.windowed_weights(_feed(spark, sf), "2 days", "1 day")
+    return w.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "key", F.round("weight", 4).alias("weight"), "mentions")
+
+
+@query("feed_session", f"""
+WITH x AS (SELECT {_KEY} AS key, ts, weight FROM {{feed_mentions}}),
+m AS (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY key ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM x),
+s AS (SELECT *, sum(fresh) OVER (PARTITION BY key ORDER BY ts ROWS UNBOUNDED PRECEDING) AS n FROM m)
+SELECT key, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, round(sum(weight), 4) AS weight, count(*) AS mentions FROM s GROUP BY key, n
+""")
+def _(spark, sf):
+    w = feed.windowed_weights(_feed(spark, sf), gap="6 hours")
+    return w.select("key", F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), F.round("weight", 4).alias("weight"), "mentions")
+
+
+@query("feed_top_daily", f"""
+SELECT * FROM (SELECT start, key, weight, row_number() OVER (PARTITION BY start ORDER BY weight DESC, key) AS rank FROM (
+  SELECT date_trunc('day', ts)::VARCHAR AS start, {_KEY} AS key, round(sum(weight), 4) AS weight FROM {{feed_mentions}} GROUP BY 1, 2)) WHERE rank <= 5
+""")
+def _(spark, sf):
+    w = feed.windowed_weights(_feed(spark, sf), "1 day").withColumn("weight", F.round("weight", 4))
+    top = feed.top_per_window(w, 5)
+    return top.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "key", "weight", F.col("rank").cast("long").alias("rank"))
+
+
+@query("feed_stream_topk")
+def _(spark, sf):
+    """The events as a stream: running weights in update mode, and the reduction on the last snapshot."""
+    stream = feed.named_feed(feed.read_feed(spark, f"{sf}/events.parquet"), view(spark, sf, "name_dictionary"))
+    state = stream.groupBy(feed.sure_key(F.col("organisation")).alias("key")).agg(F.sum("weight").alias("weight"))
+    out = shared_path(spark, "snapshot")
+    feed.run_available(state, lambda df, n: df.write.mode("overwrite").parquet(f"{out}/{n}"), shared_path(spark, "feed"), "complete")
+    mentions = feed.snapshot_mentions(spark.read.parquet(f"{out}/0"))
+    level = Level(R.SureRule.equal("key"), feed.FEED_N)
+    scorer = scoring.WeightedScorer({"e": lambda a, b: F.levenshtein(a("key"), b("key"))}, {"e": -1.0}, 0.5)
+    return topk(mentions, TopKQuery(5, [level], scorer=scorer), level)[1]
+
+
+# --- Operators around the methods -------------------------------------------------------------------------------------
+
+
+def _sql(name: str, sql: str) -> None:
+    query(name, sql)(lambda s, d: V.frame(s, d, sql))
+
+
+_sql("weight_rollup", "SELECT r_name, n_name, round(sum(o_totalprice), 2) AS total, count(*) AS n FROM {orders} JOIN {customer} ON c_custkey = o_custkey JOIN {nation} ON n_nationkey = c_nationkey JOIN {region} ON r_regionkey = n_regionkey GROUP BY ROLLUP (r_name, n_name)")
+_sql("weight_cube", "SELECT p_type, p_brand, round(sum(l_quantity), 2) AS total FROM {lineitem} JOIN {part} ON p_partkey = l_partkey GROUP BY CUBE (p_type, p_brand)")
+_sql("weight_grouping_sets", "SELECT coalesce(event_type, '-') AS event_type, coalesce(user_id % 10, -1) AS bucket, count(*) AS n FROM {events} GROUP BY GROUPING SETS ((event_type), (user_id % 10), ())")
+_sql("anti_join_unlabelled", "SELECT d.doc_id FROM {documents} d WHERE NOT EXISTS (SELECT 1 FROM {labels} l WHERE l.doc_id = d.doc_id)")
+_sql("semi_join_good", "SELECT d.doc_id, d.source FROM {documents} d WHERE d.doc_id IN (SELECT doc_id FROM {labels} WHERE quality = 1)")
+_sql("full_outer_labels", "SELECT coalesce(d.doc_id, -1) AS doc, coalesce(l.doc_id, -1) AS labelled, coalesce(l.toxic, -1) AS toxic FROM {documents} d FULL OUTER JOIN {labels} l ON d.doc_id = l.doc_id")
+_sql("set_operations", "(SELECT o_custkey AS k FROM {orders} INTERSECT SELECT c_custkey FROM {customer}) EXCEPT SELECT o_custkey FROM {orders} WHERE o_orderstatus = 'F'")
+_sql("filtered_aggregates", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS f, round(sum(o_totalprice) FILTER (WHERE o_totalprice > 100000), 2) AS big, count(DISTINCT o_custkey) AS customers FROM {orders} GROUP BY o_orderpriority")
+_sql("top_per_brand", "SELECT * FROM (SELECT p_brand, p_partkey, rank() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey) AS r FROM {part}) WHERE r <= 3")
+_sql("running_weight", "SELECT o_orderkey, o_custkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 2) AS last3, coalesce(lag(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey), -1) AS before FROM {orders}")
+_sql("naive_top_names", "SELECT name, count(*) AS n FROM {exam_mentions} GROUP BY name ORDER BY n DESC, name LIMIT 10")
+
+
+@query("events_json", "SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k FROM {events}")
+def _(spark, sf):
+    return spark.read.parquet(f"{sf}/events.parquet").select("event_id", F.from_json("props", "k long")["k"].alias("k"))
+
+
+@query("as_of_last_order", """
+SELECT e.event_id, max_by(o.o_orderkey, struct_pack(a := o.o_orderdate, b := o.o_orderkey)) AS o_orderkey
+FROM {events} e JOIN {orders} o ON o.o_custkey = e.user_id AND o.o_orderdate <= e.ts GROUP BY e.event_id
+""")
+def _(spark, sf):
+    return as_of(spark.read.parquet(f"{sf}/events.parquet").select("event_id", F.col("user_id").alias("k"), F.col("ts").alias("t")), spark.read.parquet(f"{sf}/orders.parquet").select(F.col("o_custkey").alias("k"), F.col("o_orderdate").alias("t"), "o_orderkey"), "o_orderkey").where("o_orderkey is not null").select("event_id", "o_orderkey")
+
+
+@query("stats_pivot", "SELECT source, count(*) FILTER (lang = 'en') AS en, count(*) FILTER (lang = 'fr') AS fr, count(*) FILTER (lang = 'de') AS de, count(*) FILTER (lang = 'es') AS es FROM {documents} GROUP BY source")
+def _(spark, sf):
+    d = spark.read.parquet(f"{sf}/documents.parquet").groupBy("source").pivot("lang", ["en", "fr", "de", "es"]).count()
+    return d.na.fill(0)
+
+
+@query("range_join_sizes", "SELECT a.p_partkey AS a, b.p_partkey AS b FROM {part} a JOIN {part} b ON a.p_brand = b.p_brand AND a.p_partkey < b.p_partkey AND abs(a.p_retailprice - b.p_retailprice) <= 5")
+def _(spark, sf):
+    p = spark.read.parquet(f"{sf}/part.parquet").select("p_partkey", "p_brand", "p_retailprice")
+    return range_pairs(p, "p_partkey", "p_retailprice", 5.0, ["p_brand"])

@@ -148,10 +148,15 @@ FROM (
 )
 """)
 
+V.add("author_names", """
+SELECT name, min(record_id) AS id, min(record_id) AS record_id, min(entity) AS entity, min(coauthors) AS coauthors, count(*) AS n, any_value(words) AS words, any_value(grams) AS grams, any_value(initials) AS initials, any_value(initial_set) AS initial_set, any_value(last) AS last
+FROM {author_rows} GROUP BY name
+""")
+
 # W5: four small sets with known entities.
 V.add("small_authors", """
-SELECT record_id, name, entity, weight, words, grams, initials, initial_set, coauthors FROM (
-  SELECT *, row_number() OVER (ORDER BY md5(@str(record_id)), record_id) AS nth FROM {author_rows}
+SELECT record_id, name, entity, words, grams, initials, initial_set, last, coauthors FROM (
+  SELECT *, row_number() OVER (ORDER BY md5(concat('', name)), name) AS nth FROM {author_names}
 ) WHERE nth <= 1800
 """)
 V.add("small_addresses", """
@@ -166,8 +171,8 @@ FROM (SELECT k, side FROM (SELECT c_custkey AS k FROM {customer} WHERE c_custkey
   JOIN {name_dictionary} a ON a.idx = k % 211 JOIN {name_dictionary} b ON b.idx = 300 + k % 907
 """)
 V.add("small_citations", """
-SELECT record_id, name, entity, weight, words, grams, initials, initial_set, coauthors FROM (
-  SELECT *, row_number() OVER (ORDER BY md5(concat('second', @str(record_id))), record_id) AS nth FROM {author_rows}
+SELECT record_id, name, entity, words, grams, initials, initial_set, last, coauthors FROM (
+  SELECT *, row_number() OVER (ORDER BY md5(concat('second', name)), name) AS nth FROM {author_names}
 ) WHERE nth <= 1700
 """)
 
@@ -176,10 +181,7 @@ V.add("exam_groups", """
 SELECT min(record_id) AS group_id, round(sum(weight), 2) AS size, count(*) AS n_members, min(entity) AS entity, name, class, school, birth_date,
   any_value(grams) AS grams, any_value(initial_set) AS initial_set FROM {exam_rows} GROUP BY name, class, school, birth_date
 """)
-V.add("author_names", """
-SELECT name, min(record_id) AS id, count(*) AS n, any_value(words) AS words, any_value(grams) AS grams, any_value(initials) AS initials, any_value(initial_set) AS initial_set, any_value(last) AS last
-FROM {author_rows} GROUP BY name
-""")
+
 V.add("name_pairs", """
 SELECT a.name AS name_a, b.name AS name_b, a.words AS words_a, b.words AS words_b, a.grams AS grams_a, b.grams AS grams_b
 FROM {author_names} a JOIN {author_names} b ON a.last = b.last AND a.name < b.name
