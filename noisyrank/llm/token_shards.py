@@ -20,6 +20,8 @@ from __future__ import annotations
 import json
 import os
 import re
+import sys
+import types
 import uuid
 import zlib
 
@@ -34,9 +36,9 @@ from noisyrank.plans.scratch import Stored, shared_path
 
 MAGIC, HEADER = b"TOKSHRD1", 504
 LEVELS, SPARSE = 40, 1.6
-SHARD_IDS, PART_CHARS, CACHE, JOINED = 16_000_000, 4_000_000, 600_000, 1000
-_CUT = re.compile(r" (?=\S)")
-_CORE = re.compile(r"( ?[A-Za-zÀ-ÖØ-öø-ɏ]+)(?=[^\w\s]|$)")
+SHARD_IDS, PART_CHARS, CACHE, JOINED = 16_000_000, 4_000_000, 700_000, 1000
+_CUT, _NO_CUT = re.compile(r" (?=\S)"), re.compile(r" (?!\S)")
+_CORE = re.compile(r"[A-Za-zÀ-ÖØ-öø-ɏ]+(?=[^\w\s]|$)")
 
 
 def mixed(keys: np.ndarray, seed: int) -> np.ndarray:
@@ -186,6 +188,7 @@ class Tokens:
         self.kind = f"<u{self.width}"
         self.end = np.array([end_id], self.kind).tobytes()
         self.known: dict[str, bytes] = {}
+        self.marks: dict[str, bytes] = {}
         vocabulary = self.library.get_vocab()
         self.opens = np.zeros(max(vocabulary.values()) + 1, bool)
         self.opens[[i for t, i in vocabulary.items() if t[0] == "Ġ"]] = True
@@ -208,21 +211,30 @@ class Tokens:
         return out
 
     def _learn(self, pieces: list[str]) -> None:
-        """Add pieces to those known: a word before a mark is a token of its own to the library, hence is encoded apart from what follows."""
-        known, halves, cores, rests = self.known, [], set(), set()
+        """Add pieces, each of which stands after a space: a word before a mark is a token of its own to the library, hence is encoded apart from what follows."""
+        known, marks, halves, cores, rests = self.known, self.marks, [], set(), set()
         for piece in pieces:
             m = _CORE.match(piece)
-            core, rest = (m[1], piece[m.end() :]) if m else ("", piece)
-            halves.append((core, rest))
-            if core and core not in known:
-                (cores if core[0] == " " else rests).add(core)
-            if rest and rest not in known:
+            if not m:
+                rests.add(" " + piece)
+                halves.append((None, " " + piece))
+                continue
+            core, rest = m[0], piece[m.end() :]
+            if core not in known:
+                cores.add(core)
+            if rest and rest not in marks:
                 rests.add(rest)
-        for texts, encode in ((list(cores), self._encoded_words), (list(rests), self._encoded)):
-            if texts:
-                known.update(zip(texts, encode(texts), strict=True))
-        known[""] = b""
-        known.update((piece, known[core] + known[rest]) for piece, (core, rest) in zip(pieces, halves, strict=True))
+            halves.append((core, rest))
+        new = list(cores)
+        known.update(zip(new, self._encoded_words([" " + c for c in new]), strict=True))
+        odd = list(rests)
+        got = dict(zip(odd, self._encoded(odd), strict=True)) if odd else {}
+        marks.update((r, b) for r, b in got.items() if r[0] != " ")
+        for piece, (core, rest) in zip(pieces, halves, strict=True):
+            if core is None:
+                known[piece] = got[rest]
+            elif rest:
+                known[piece] = known[core] + marks[rest]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         if not self.apart:
@@ -230,13 +242,20 @@ class Tokens:
         known = self.known
         if len(known) > CACHE:
             known.clear()
-        cut = []
-        for text in texts:
-            pieces = _CUT.split(text)
-            pieces[1:] = [" " + p for p in pieces[1:]]
-            cut.append(pieces)
+            self.marks.clear()
+        cut = [_CUT.split(t) if _NO_CUT.search(t) else t.split(" ") for t in texts]
+        heads = self._encoded([pieces.pop(0) for pieces in cut])
         self._learn(list(set().union(*cut).difference(known)))
-        return [b"".join([*map(known.__getitem__, pieces), self.end]) for pieces in cut]
+        return [b"".join([head, *map(known.__getitem__, pieces), self.end]) for head, pieces in zip(heads, cut, strict=True)]
+
+
+def shared_tokens(path: str, end_id: int) -> Tokens:
+    """The tokenizer of this worker process: tasks that follow one another here share what it knows."""
+    kept = sys.modules.setdefault("_noisyrank_worker", types.ModuleType("_noisyrank_worker"))
+    have = getattr(kept, "tokens", None)
+    if have is None or have[0] != (path, end_id):
+        have = kept.tokens = ((path, end_id), Tokens(path, end_id))
+    return have[1]
 
 
 _MANIFEST = "path string, first_id long, last_id long, n_docs long, n_tokens long"
@@ -244,7 +263,7 @@ _MANIFEST = "path string, first_id long, last_id long, n_docs long, n_tokens lon
 
 def _writer(tokenizer_path: str, end_id: int, folder: str):
     def run(batches):
-        tokens = Tokens(tokenizer_path, end_id)
+        tokens = shared_tokens(tokenizer_path, end_id)
         ids: list[np.ndarray] = []
         packed: list[bytes] = []
         count = 0
