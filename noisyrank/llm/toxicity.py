@@ -46,7 +46,7 @@ class Rows:
     @classmethod
     def of(cls, lists: list[np.ndarray], columns: dict[int, int]) -> Rows:
         kept = [np.array([columns[b] for b in x.tolist() if b in columns], np.int64) for x in lists]
-        sizes = [len(k) for k in kept]
+        sizes = np.array([len(k) for k in kept], np.int64)
         return cls(np.r_[0, np.cumsum(sizes)], np.concatenate(kept) if kept else np.zeros(0, np.int64), np.repeat(np.arange(len(kept)), sizes))
 
     def take(self, rows: np.ndarray) -> Rows:
