@@ -36,7 +36,7 @@ from noisyrank.plans.scratch import Stored, shared_path
 
 MAGIC, HEADER = b"TOKSHRD1", 504
 LEVELS, SPARSE = 40, 1.6
-SHARD_IDS, PART_CHARS, CACHE, JOINED = 16_000_000, 4_000_000, 700_000, 1000
+SHARD_IDS, PART_CHARS, CACHE, JOINED = 16_000_000, 4_000_000, 1_200_000, 1000
 _CUT, _NO_CUT = re.compile(r" (?=\S)"), re.compile(r" (?!\S)")
 _CORE = re.compile(r"[A-Za-zÀ-ÖØ-öø-ɏ]+(?=[^\w\s]|$)")
 
