@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from noisyrank.functions import similarity, text
+from noisyrank.functions import similarity, sqlext, text
 from noisyrank.operators import answers, baselines, ceiling, floor, measures, merge, ranking, scoring
 from noisyrank.operators.components import connected_components
 from noisyrank.operators.joins import as_of, range_pairs
@@ -166,13 +166,13 @@ def _(spark, sf):
 
 
 @query("coauthor_similarity", """
-SELECT a.record_id AS a, b.record_id AS b, round(CASE WHEN len(a.coauthors) > 0 AND len(b.coauthors) > 0 THEN @double(@shared(a.coauthors; b.coauthors)) / least(len(a.coauthors), len(b.coauthors)) ELSE 0.0 END, 6) AS likeness
-FROM {author_rows} a JOIN {author_rows} b ON a.name = b.name AND a.record_id < b.record_id
+SELECT a.name AS name_a, b.name AS name_b, round(CASE WHEN len(a.coauthors) > 0 AND len(b.coauthors) > 0 THEN @double(@shared(a.coauthors; b.coauthors)) / least(len(a.coauthors), len(b.coauthors)) ELSE 0.0 END, 6) AS likeness
+FROM {author_names} a JOIN {author_names} b ON a.last = b.last AND a.name < b.name
 """)
 def _(spark, sf):
-    rows = view(spark, sf, "author_rows").select("record_id", "name", "coauthors")
-    a, b = rows.select(F.col("record_id").alias("a"), "name", F.col("coauthors").alias("ca")), rows.select(F.col("record_id").alias("b"), "name", F.col("coauthors").alias("cb"))
-    return a.join(b, "name").where("a < b").select("a", "b", F.round(similarity.coauthor_similarity(F.lit(0.5), F.col("ca"), F.col("cb")), 6).alias("likeness"))
+    rows = view(spark, sf, "author_names").select("last", "name", "coauthors")
+    a, b = rows.toDF("last", "name_a", "ca"), rows.toDF("last", "name_b", "cb")
+    return a.join(b, "last").where("name_a < name_b").select("name_a", "name_b", F.round(similarity.coauthor_similarity(F.lit(0.5), F.col("ca"), F.col("cb")), 6).alias("likeness"))
 
 
 @query("embedding_cosine", """
@@ -216,7 +216,9 @@ def _distinct_if_many(rule, groups):
 
 @query("rule_soundness")
 def _(spark, sf):
-    rows, truth = exams(spark, sf), view(spark, sf, "exam_rows").select("record_id", "entity")
+    # Equal rows are merged first: rules see the same fields on fewer pairs.
+    groups = stored(view(spark, sf, "exam_groups"), "groups")
+    rows, truth = groups.select(F.col("group_id").alias("record_id"), F.struct(*EXAM_FIELDS).alias("rep")), groups.select(F.col("group_id").alias("record_id"), "entity")
     return check_rules([Level(R.EXAM_S1, R.EXAM_N1), Level(R.EXAM_S2, R.EXAM_N2)], rows, truth)
 
 
@@ -779,7 +781,7 @@ _sql("set_operations", "(SELECT o_custkey AS k FROM {orders} INTERSECT SELECT c_
 _sql("filtered_aggregates", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS f, round(sum(o_totalprice) FILTER (WHERE o_totalprice > 100000), 2) AS big, count(DISTINCT o_custkey) AS customers FROM {orders} GROUP BY o_orderpriority")
 _sql("top_per_brand", "SELECT * FROM (SELECT p_brand, p_partkey, rank() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey) AS r FROM {part}) WHERE r <= 3")
 _sql("running_weight", "SELECT o_orderkey, o_custkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 2) AS last3, coalesce(lag(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey), -1) AS before FROM {orders}")
-_sql("naive_top_names", "SELECT name, count(*) AS n FROM {exam_mentions} GROUP BY name ORDER BY n DESC, name LIMIT 10")
+_sql("naive_top_names", "SELECT upper(name) AS name, count(*) AS n FROM {exam_rows} GROUP BY upper(name) ORDER BY n DESC, name LIMIT 10")
 
 
 @query("events_json", "SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k FROM {events}")
@@ -805,3 +807,89 @@ def _(spark, sf):
 def _(spark, sf):
     p = spark.read.parquet(f"{sf}/part.parquet").select("p_partkey", "p_brand", "p_retailprice")
     return range_pairs(p, "p_partkey", "p_retailprice", 5.0, ["p_brand"])
+
+
+# --- Further variants and measures ------------------------------------------------------------------------------------
+
+
+@query("sql_functions", "SELECT name_a, name_b, round(jaro_winkler_similarity(name_a, name_b), 6) AS likeness, length(name_a) - 2 AS n_grams FROM {name_pairs}")
+def _(spark, sf):
+    sqlext.register_all(spark)
+    pairs = stored(view(spark, sf, "name_pairs").select("name_a", "name_b"), "pairs")
+    return spark.sql(
+        "SELECT p.name_a, p.name_b, round(nr_jaro_winkler(p.name_a, p.name_b), 6) AS likeness, count(*) AS n_grams FROM {pairs} p, LATERAL nr_grams(p.name_a, 3) GROUP BY p.name_a, p.name_b", pairs=pairs
+    )
+
+
+@query("citation_premerge")
+def _(spark, sf):
+    rows = MentionTable(view(spark, sf, "citations"), "citation", None, ("all_words",)).mentions()
+    return merge.merge_sure(merge.as_groups(rows), R.CITATION_PREMERGE)[0].select("group_id", "n_members")
+
+
+@query("canopy_pairs_tfidf", """
+WITH w AS (SELECT a.id, u.word, i.idf FROM (SELECT id, unnest(list_distinct(words)) AS word, id AS x FROM {author_names}) u JOIN {author_names} a ON a.id = u.id JOIN {author_idf} i ON i.word = u.word),
+n AS (SELECT id, sqrt(sum(idf * idf)) AS norm FROM w GROUP BY id),
+d AS (SELECT a.id AS src, b.id AS dst, sum(a.idf * b.idf) AS dot FROM w a JOIN w b ON a.word = b.word AND a.id < b.id GROUP BY 1, 2)
+SELECT src, dst FROM d JOIN n x ON x.id = src JOIN n y ON y.id = dst WHERE dot / (x.norm * y.norm) >= 0.7
+""")
+def _(spark, sf):
+    # The dictionary of name words is bounded by the view (two words of at most 1,098 each, and initials).
+    idf = {r.word: r.idf for r in view(spark, sf, "author_idf").select("word", "idf").limit(20_000).collect()}
+    return R.MaybeRule.tfidf("words", idf, 0.7).pairs(author_names(spark, sf))
+
+
+@query("svm_scores_shops")
+def _(spark, sf):
+    rows, mentions, features, maybe = small_set(spark, sf, "small_shops")
+    nodes = stored(merge.as_groups(mentions), "nodes")
+    featured = stored(scoring.pair_features(R.MaybeRule.overlap_small("grams", 0.4).pairs(nodes), nodes, features), "features")
+    of = rows.select("record_id", "entity")
+    labelled = featured.join(of.toDF("a", "ea"), "a").join(of.toDF("b", "eb"), "b").withColumn("label", (F.col("ea") == F.col("eb")).cast("double"))
+    return scoring.SvmScorer.fit(features, labelled).score(featured)
+
+
+@query("representative_pair_scores")
+def _(spark, sf):
+    groups = stored(exam_groups(spark, sf), "groups")
+    return scoring.representative_pair_scores(OVERLAP_SCORER.of(R.EXAM_N2.pairs(groups), groups), groups)
+
+
+@query("arrangement_costs")
+def _(spark, sf):
+    """Summed distances of places times similarities, by method of ordering."""
+    nodes, pairs = _shop_pairs(spark, sf)
+    out = None
+    for method in ("greedy", "median", "spectral"):
+        place = stored(answers.linear_order(nodes, pairs, method), "order")
+        a, b = place.select(F.col("group_id").alias("a"), F.col("pos").alias("pa"), "component"), place.select(F.col("group_id").alias("b"), F.col("pos").alias("pb"))
+        one = pairs.join(a, "a").join(b, "b").agg(F.sum(F.abs(F.col("pa") - F.col("pb")) * F.greatest(F.col("score"), F.lit(0.0))).alias("cost")).select(F.lit(method).alias("method"), "cost")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("method_seconds")
+def _(spark, sf):
+    """Seconds and answer weight of each method on one subset of authors' citations, by K; all pairs only where there are few."""
+    rows = stored(author_subset(spark, sf), "subset")
+    scorer = scoring.BinaryScorer({"edits": R.ASSET_FEATURES["edits"]}, "edits <= 1")
+    out = []
+    for k in (1, 10):
+        q = TopKQuery(k, R.AUTHORS[:1], scorer=scorer)
+        runs = {
+            "reduction": lambda q=q: topk(rows, q, R.AUTHORS[0])[1].collect(),
+            "canopy and merge": lambda k=k: baselines.canopy_merged_topk(rows, R.AUTHOR_S1, R.AUTHOR_N1, scorer, k).collect(),
+            "canopy": lambda k=k: baselines.canopy_topk(rows, R.AUTHOR_N1, scorer, k).collect(),
+        }
+        if rows.count() <= 3000:
+            runs["all pairs"] = lambda k=k: baselines.cartesian_topk(rows, scorer, k).collect()
+        for name, run in runs.items():
+            seconds, got = measures.timed(run)
+            out.append((name, k, seconds, sum(r["size"] for r in got)))
+    return spark.createDataFrame(out, "method string, k int, seconds double, weight double")
+
+
+def author_subset(spark, sf, share: int = 4096):
+    """Mentions of citations of the smallest hashes, about 2,500 rows at the 0.01 size."""
+    keep = F.conv(F.substring(F.md5(F.concat(F.lit("t"), F.floor(F.col("record_id") / 1_000_000_000).cast("string"))), 1, 4), 16, 10).cast("long") < share
+    return authors(spark, sf).where(keep)

@@ -93,7 +93,7 @@ class Views:
 
     def duck(self, sql: str) -> str:
         """One DuckDB statement with the views as common tables; WITH RECURSIVE, in case sql is."""
-        parts = [f"{n} AS (\n{self.sql[n]}\n)" for n in self.needs(sql)]
+        parts = [f"{n} AS MATERIALIZED (\n{self.sql[n]}\n)" for n in self.needs(sql)]
         body = sql.strip()
         if m := re.match(r"WITH\s+(RECURSIVE\s+)?", body):
             body = body[m.end() :]

@@ -189,3 +189,6 @@ FROM {author_names} a JOIN {author_names} b ON a.last = b.last AND a.name < b.na
 V.add("exam_urgent", """
 SELECT r.* FROM {exam_rows} r JOIN {orders} ON o_orderkey = @div(r.record_id; 1000000000) WHERE o_orderpriority = '1-URGENT'
 """)
+V.add("citations", """
+SELECT citation, @distinct(@words(concat(min(author), ' ', string_agg_(author), ' ', @str(min(year))))) AS all_words FROM {author_mentions} GROUP BY citation
+""".replace("string_agg_(author)", "string_agg(author, ' ')"))
