@@ -4,7 +4,8 @@ Each source's words, in a pseudorandom order of its documents, are cut in blocks
 of slots, cut in shards. A keyed permutation of all slots deals each source its slots, so a shard's counts by source
 are a multinomial draw held to the exact totals. A source's running slot number then goes through a keyed permutation
 of its block numbers, once for each pass over the source, and the blocks are joined by their numbers. Only sizes and
-numbers are shuffled, never text, and a source of any size is spread over buckets of documents and over its blocks.
+numbers are shuffled for that, and a source of any size is spread over buckets of documents and over its blocks. Texts
+are met once, with all the spans drawn from a document, and cut where blocks end.
 """
 
 from __future__ import annotations
@@ -13,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from noisyrank.llm.text import NON_SPACE_RUN, documents
+from noisyrank.llm.text import NON_SPACE_RUN, SPACE_CLASS, documents
 from noisyrank.plans.scratch import Stored
 
 # The weights by place of a source, the share of all words that is drawn, and the most passes.
@@ -21,6 +22,8 @@ WEIGHTS = (5, 2, 1)
 SHARE = 1.5
 MOST = 2.0
 BLOCK_WORDS, SHARD_SLOTS, ROUNDS = 256, 4096, 8
+#: A word with the white space after it.
+_PIECE = NON_SPACE_RUN + SPACE_CLASS + "*"
 
 
 class Dialect:
@@ -83,16 +86,17 @@ def source_targets(sized: DataFrame, weights=WEIGHTS, share: float = SHARE, most
     return by.select("source", "place", "source_size", "weight", F.when(F.col("full"), F.col("cap")).otherwise(F.least(F.col("cap"), level * F.col("weight"))).alias("target"))
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block_words: int = BLOCK_WORDS, shard_slots: int = SHARD_SLOTS, seed: str = "mix") -> DataFrame:
-    """One row per row of docs: doc_id, size, source_size, target, taken, source and its place.
+_ROW = ["doc_id", "print", "source", "place", "b", "nth", "size", "source_size", "target"]
 
-    A null text has size 0; null sources are one source, the last. Rows that share an id each count. The last slot of
-    a source takes only what is left of its target, so a source misses its target by less than a block for each pass
-    over it, and no block is drawn more than twice. Empty tables give empty results. Equal inputs give equal draws,
-    whatever the number of partitions.
+
+def _drawn(docs: DataFrame, id_col: str, text_col: str, source_col: str, block_words: int, shard_slots: int, seed: str) -> DataFrame:
+    """The columns _ROW of each row of docs, with shard, slot, at, first and words of each span drawn from it; null in a row without any.
+
+    The last slot of a source takes only what is left of its target. print is a hash of all columns of docs: rows that
+    share it and the id are alike, and nth tells them apart.
     """
     sized = Stored(
-        docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), F.coalesce(F.regexp_count(F.col(text_col), F.lit(NON_SPACE_RUN)), F.lit(0)).cast("long").alias("size")), "sizes"
+        docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), F.coalesce(F.regexp_count(F.col(text_col), F.lit(NON_SPACE_RUN)), F.lit(0)).cast("long").alias("size"), F.xxhash64(*docs.columns).alias("print")), "sizes"
     ).df
     slots = F.ceil(F.round("target", 6) / block_words).cast("long")
     src = source_targets(sized).withColumns({"slots": slots, "blocks": F.ceil(F.col("source_size") / block_words).cast("long")})
@@ -109,7 +113,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     drawn = draws.join(src.select("place", "slots", "blocks", "target"), "place").repartition("place", "shard")
     drawn = drawn.select("place", "shard", "slots", "blocks", "target", F.explode(F.sequence(F.col("base"), F.col("base") + F.col("n") - 1)).alias("slot"))
     drawn = drawn.selectExpr("*", "slot % blocks AS x", "slot div blocks AS turn", f"concat('{seed}/', cast(place as string), '/', cast(slot div blocks as string)) AS key")
-    used = _permute(drawn, "x", "blocks", "key").select("place", F.col("_p").alias("block"), F.when(F.col("slot") == F.col("slots") - 1, F.round(F.col("target") - F.col("slot") * block_words)).otherwise(block_words).cast("long").alias("most"))
+    used = _permute(drawn, "x", "blocks", "key").select("place", "shard", "slot", F.col("_p").alias("block"), F.when(F.col("slot") == F.col("slots") - 1, F.round(F.col("target") - F.col("slot") * block_words)).otherwise(block_words).cast("long").alias("most"))
 
     # Documents laid end to end in their source, by buckets; then cut where blocks end.
     key = F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")))
@@ -117,20 +121,31 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     totals = laid.groupBy("source", "bucket").agg(F.sum("size").alias("bucket_size"))
     totals = totals.withColumn("before", F.sum("bucket_size").over(W.partitionBy("source").orderBy("bucket").rowsBetween(W.unboundedPreceding, 0)) - F.col("bucket_size"))
     totals = _with_source(totals, src)
-    order = W.partitionBy("source", "bucket").orderBy("mark", "doc_id", "size")
+    order = W.partitionBy("source", "bucket").orderBy("mark", "doc_id", "size", "print")
     laid = laid.withColumns({"within": F.sum("size").over(order.rowsBetween(W.unboundedPreceding, 0)) - F.col("size"), "nth": F.row_number().over(order)})
     t = totals.select(F.coalesce("source", F.lit("")).alias("s"), F.col("source").isNull().alias("s_null"), F.col("bucket").alias("b"), "before", "place", "source_size", "target")
     laid = laid.withColumns({"s": F.coalesce("source", F.lit("")), "s_null": F.col("source").isNull(), "b": F.col("bucket")}).join(t, ["s", "s_null", "b"])
-    laid = laid.select("doc_id", "source", "place", "b", "nth", "size", "source_size", "target", (F.col("before") + F.col("within")).alias("start"))
+    laid = laid.select("doc_id", "print", "source", "place", "b", "nth", "size", "source_size", "target", (F.col("before") + F.col("within")).alias("start"))
     spans = F.when(F.col("size") > 0, F.expr(f"sequence(start div {block_words}, (start + size - 1) div {block_words})"))
     cut = laid.select("*", F.explode_outer(spans).alias("block")).selectExpr(
         "*", f"greatest(start - block * {block_words}, 0) AS low", f"least(start + size - block * {block_words}, {block_words}) AS high"
     )
     # Sizes of exploded rows are underestimated; neither side is small, so neither may be broadcast.
     met = cut.join(used.hint("merge"), ["place", "block"], "left")
-    got = F.when(F.col("most").isNotNull(), F.greatest(F.least("high", "most") - F.col("low"), F.lit(0)))
-    whole = ["doc_id", "source", "place", "b", "nth", "size", "source_size", "target"]
-    return met.groupBy(*whole).agg(F.coalesce(F.sum(got), F.lit(0)).cast("long").alias("taken")).select("doc_id", "size", "source_size", "target", "taken", "source", "place")
+    words = F.greatest(F.least("high", "most") - F.col("low"), F.lit(0))
+    return met.select(*_ROW, "shard", "slot", F.col("low").alias("at"), F.expr(f"block * {block_words} + low - start").alias("first"), F.when(F.col("most").isNotNull(), words).alias("words"))
+
+
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block_words: int = BLOCK_WORDS, shard_slots: int = SHARD_SLOTS, seed: str = "mix") -> DataFrame:
+    """One row per row of docs: doc_id, size, source_size, target, taken, source and its place.
+
+    A null text has size 0; null sources are one source, the last. Rows that share an id each count. The last slot of
+    a source takes only what is left of its target, so a source misses its target by less than a block for each pass
+    over it, and no block is drawn more than twice. Empty tables give empty results. Equal inputs give equal draws,
+    whatever the number of partitions.
+    """
+    drawn = _drawn(docs, id_col, text_col, source_col, block_words, shard_slots, seed)
+    return drawn.groupBy(*_ROW).agg(F.coalesce(F.sum("words"), F.lit(0)).cast("long").alias("taken")).select("doc_id", "size", "source_size", "target", "taken", "source", "place")
 
 
 def _with_source(totals: DataFrame, src: DataFrame) -> DataFrame:
@@ -139,18 +154,39 @@ def _with_source(totals: DataFrame, src: DataFrame) -> DataFrame:
     return a.join(b, ["s", "s_null"]).drop("s", "s_null")
 
 
+def drawn_blocks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block_words: int = BLOCK_WORDS, shard_slots: int = SHARD_SLOTS, seed: str = "mix") -> DataFrame:
+    """The mix itself, a row per span of a document in a drawn block: docs' columns with the span as text, shard, slot, at, first, words.
+
+    slot numbers a source's draws over its shards; at is the span's place in the block and first its place in the
+    document, in words. The spans of a shard, source and slot, in order of at, are the block. White space stays with
+    the word before it. Sums of words by row of docs are what ``mix`` calls taken.
+    """
+    spans = _drawn(docs, id_col, text_col, source_col, block_words, shard_slots, seed)
+    span = F.when(F.col("words") > 0, F.struct("shard", "slot", "at", "first", "words"))
+    # Alike rows stand next to each other in their bucket.
+    of_row = spans.groupBy("doc_id", "print").agg(F.collect_list(span).alias("__mx_spans"), (F.max("nth") - F.min("nth") + 1).alias("__mx_same"))
+    of_row = Stored(of_row.where(F.size("__mx_spans") > 0).select(F.col("doc_id").alias("__mx_id"), F.col("print").alias("__mx_print"), "__mx_spans", "__mx_same"), "spans").df
+    own = docs.withColumns({"__mx_own": F.col(id_col), "__mx_hash": F.xxhash64(*docs.columns)})
+    met = own.join(of_row.hint("merge"), F.col("__mx_own").eqNullSafe(F.col("__mx_id")) & (F.col("__mx_hash") == F.col("__mx_print")))
+    whole = met.where("__mx_same = 1")
+    if of_row.where("__mx_same > 1").limit(1).count():  # alike rows: any of them stands for all
+        whole = whole.unionByName(met.where("__mx_same > 1").dropDuplicates(["__mx_id", "__mx_print"]))
+    # Words are found once per document: they are the one element of an array that the outer function goes over.
+    piece = "struct(s.shard, s.slot, s.at, s.first, s.words, array_join(slice(w, cast(s.first + 1 as int), cast(s.words as int)), '') AS text)"
+    cut = F.expr(f"transform(array(regexp_extract_all(`{text_col}`, r'{_PIECE}', 0)), w -> transform(__mx_spans, s -> {piece}))[0]")
+    out = whole.select(*docs.columns, F.explode(cut).alias("__mx"))
+    return out.withColumn(text_col, F.col("__mx.text")).select(*docs.columns, *[F.col(f"__mx.{c}").alias(c) for c in ("shard", "slot", "at", "first", "words")])
+
+
 def mixed_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
-    """The rows of docs as often as the mix takes them: whole times, the fraction left settled by a hash of the id.
+    """The drawn spans as documents with docs' columns; n_chars, where docs has it, is the span's length.
 
-    A row whose text has no word is never drawn. Expected words of a source equal what the mix takes of it.
+    Words of a source are exactly what the mix takes of it. A row whose text has no word is never drawn.
     """
-    took = mix(docs, id_col, text_col, source_col)
-    odds = F.conv(F.substring(F.md5(F.concat(F.lit("copies/"), F.col("doc_id").cast("string"))), 1, 8), 16, 10).cast("double") / float(1 << 32)
-    copies = took.where("taken > 0").select(F.col("doc_id").alias("__mx_id"), F.col("size").alias("__mx_size"), F.floor(F.col("taken") / F.col("size") + odds).cast("int").alias("__mx_n"))
-    copies = copies.groupBy("__mx_id", "__mx_size").agg(F.max("__mx_n").alias("__mx_n")).where("__mx_n > 0")
-    own = docs.withColumns({"__mx_id": F.col(id_col), "__mx_size": F.coalesce(F.regexp_count(F.col(text_col), F.lit(NON_SPACE_RUN)), F.lit(0)).cast("long")})
-    met = own.join(copies, ["__mx_id", "__mx_size"])
-    return met.withColumn("__mx_copy", F.explode(F.sequence(F.lit(1), F.col("__mx_n")))).select(*docs.columns)
+    out = drawn_blocks(docs, id_col, text_col, source_col)
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.length(text_col).cast(docs.schema["n_chars"].dataType))
+    return out.select(*docs.columns)
 
 
 def op4_mixing(spark, sf_dir):

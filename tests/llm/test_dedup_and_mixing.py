@@ -123,3 +123,36 @@ def test_mixing_targets_takes_and_reruns(spark):
     assert mixing.mix(docs.limit(0)).count() == 0
     out = mixing.mixed_documents(docs)
     assert out.columns == docs.columns and mixing.mixed_documents(docs.limit(0)).count() == 0
+
+
+def test_drawn_blocks_are_cut_from_texts_and_make_the_counts(spark):
+    rng = random.Random(8)
+    rows = [(i if i % 7 else None, " ".join(f"d{i}w{j}\t" for j in range(rng.randint(0, 400))), rng.choice(["a", "b", None])) for i in range(60)]
+    rows += [(500, "  long text\n" * 30_000, "big"), (5, "same row", "b"), (5, "same row", "b"), (None, "no id " * 90, "b")]
+    rows += [(600, "alike " * 150, "big")] * 12
+    docs = docs_of(spark, rows)
+    spans = mixing.drawn_blocks(docs, block_words=64, shard_slots=100).collect()
+    blocks = {}
+    for r in spans:
+        blocks.setdefault((r.source, r.shard, r.slot), []).append(r)
+        owners = [t.split() for i, t, s in rows if i == r.doc_id and s == r.source]
+        assert any(t[r["first"] : r["first"] + r.words] == r.text.split() for t in owners) and len(r.text.split()) == r.words
+    for parts in blocks.values():
+        parts.sort(key=lambda r: r.at)
+        assert parts[0].at == 0 and all(a.at + a.words == b.at for a, b in zip(parts, parts[1:], strict=False)) and parts[-1].at + parts[-1].words <= 64
+    taken = {(r.doc_id, r.source): r.n for r in mixing.mix(docs, block_words=64, shard_slots=100).groupBy("doc_id", "source").agg({"taken": "sum"}).withColumnRenamed("sum(taken)", "n").collect()}
+    got = dict.fromkeys(taken, 0)
+    for r in spans:
+        got[r.doc_id, r.source] += r.words
+    assert got == taken and any(n for (i, _), n in taken.items() if i is None)
+
+
+def test_mixed_documents_hold_the_words_that_are_taken(spark):
+    rng = random.Random(9)
+    rows = [(i, "x y " * rng.randint(1, 200), rng.choice("ab")) for i in range(80)] + [(99, "z " * 50_000, "c"), (None, "n " * 700, "a")]
+    docs = docs_of(spark, rows)
+    words = {}
+    for r in mixing.mixed_documents(docs).collect():
+        words[r.source] = words.get(r.source, 0) + len(r.text.split())
+        assert r.n_chars == len(r.text)
+    assert words == {r.source: r.n for r in mixing.mix(docs).groupBy("source").agg({"taken": "sum"}).withColumnRenamed("sum(taken)", "n").collect()}
