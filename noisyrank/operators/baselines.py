@@ -33,11 +33,15 @@ def segment_grouping(pairs: DataFrame, nodes: DataFrame, absent: float = 0.0) ->
     return group_components(nodes, pairs, "segments", absent)
 
 
+def summed_groups(nodes: DataFrame, grouping: DataFrame) -> DataFrame:
+    """group_id, size, n_members of all groups of a grouping of nodes."""
+    met = nodes.join(grouping.select(F.col("record_id"), F.col("group_id").alias("to")), F.col("record_id") == nodes["group_id"])
+    return met.groupBy("to").agg(F.sum("size").alias("size"), F.sum("n_members").alias("n_members")).withColumnRenamed("to", "group_id")
+
+
 def heaviest(nodes: DataFrame, grouping: DataFrame, k: int) -> DataFrame:
     """rank, group_id, size, n_members of the k heaviest groups of a grouping of nodes."""
-    met = nodes.join(grouping.select(F.col("record_id"), F.col("group_id").alias("to")), F.col("record_id") == nodes["group_id"])
-    summed = met.groupBy("to").agg(F.sum("size").alias("size"), F.sum("n_members").alias("n_members")).withColumnRenamed("to", "group_id")
-    return rank_groups(summed, k).select("rank", "group_id", "size", "n_members")
+    return rank_groups(summed_groups(nodes, grouping), k).select("rank", "group_id", "size", "n_members")
 
 
 def _cluster(pairs: DataFrame, nodes: DataFrame, method: str) -> DataFrame:

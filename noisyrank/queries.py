@@ -695,7 +695,7 @@ def threshold_rank(spark, mentions: DataFrame, levels, scorer, t: float) -> Data
     else:
         nodes = red.groups.select("group_id", "size", "n_members", "rep")
         pairs = stored(scorer.of(levels[-1].maybe.pairs(nodes), nodes), "pairs")
-        found = baselines.heaviest(nodes, baselines.closure_grouping(pairs, nodes), 100_000).where(F.col("size") >= t).select("group_id", "size")
+        found = baselines.summed_groups(nodes, baselines.closure_grouping(pairs, nodes)).where(F.col("size") >= t).select("group_id", "size")
     return found.withColumn("settled", F.lit(done is not None))
 
 
