@@ -1,5 +1,6 @@
 import hashlib
 import random
+import statistics
 import re
 
 import pytest
@@ -81,10 +82,25 @@ def test_cuts_cover_and_follow_content():
     assert len(pieces(data) & pieces(b"new start " + data)) > 0.8 * len(ends)
 
 
-def test_permutation_is_a_bijection(spark):
+def test_permutation_is_a_bijection_and_can_be_undone(spark):
     for n in (1, 2, 7, 100):
-        df = spark.range(n).selectExpr("id AS x", f"{n}L AS n", "'key' AS key")
-        assert sorted(r._p for r in mixing._permute(df, "x", "n", "key").collect()) == list(range(n))
+        rounds = mixing.round_keys("4000000007L", f"{n}L")
+        df = spark.range(n).selectExpr("id", f"{rounds} AS r").selectExpr("id", "r", mixing.permuted("id", f"{n}L", "r") + " AS p").selectExpr("*", mixing.permuted("p", f"{n}L", "reverse(r)") + " AS back")
+        got = df.collect()
+        assert sorted(r.p for r in got) == list(range(n)) and all(r.back == r.id for r in got)
+        assert n < 100 or sum(r.p == r.id for r in got) < 10
+
+
+def test_shard_counts_sum_to_slots_and_spread(spark):
+    src = spark.createDataFrame([(1, 5000), (2, 3), (3, 0), (4, 100_000)], "place long, slots long")
+    got = mixing.shard_counts(src, 200, "seed").collect()
+    for place, slots in ((1, 5000), (2, 3), (4, 100_000)):
+        mine = sorted((r for r in got if r.place == place), key=lambda r: r.shard)
+        assert [r.base for r in mine] == [sum(x.n for x in mine[:i]) for i in range(len(mine))] and sum(r.n for r in mine) == slots
+        assert all(0 <= r.shard < 200 and r.n > 0 for r in mine)
+    big = [r.n for r in got if r.place == 4]
+    assert len(big) == 200 and 300 < min(big) and max(big) < 700 and 15 < statistics.pstdev(big) < 32
+    assert {r.place for r in got} == {1, 2, 4}
 
 
 def water(sizes, weights, goal):
@@ -118,13 +134,20 @@ def test_mixing_targets_takes_and_reruns(spark):
     for i, n in enumerate(names):
         mine = [r for r in got if r[5] == n]
         assert {r[2] for r in mine} == {sizes[i]} and all(r[3] == pytest.approx(want[i]) for r in mine)
-        assert abs(sum(r[4] for r in mine) - want[i]) <= 130
+        assert abs(sum(r[4] for r in mine) - want[i]) <= 0.51
     assert all(0 <= r[4] <= 2 * r[1] for r in got)
     assert mixing.mix(docs.limit(0)).count() == 0
     out = mixing.mixed_documents(docs)
     assert out.columns == docs.columns and mixing.mixed_documents(docs.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("size", [1, 100, 300, 1030, 5000])
+def test_small_sources_meet_their_targets(spark, size):
+    rows = [(i, "w " * min(100, size - i), "s") for i in range(0, size, 100)] + [(10_000 + i, "x " * 500, "t") for i in range(40)]
+    taken = {r.source: (r.target, r.taken) for r in mixing.mix(docs_of(spark, rows)).groupBy("source").agg({"taken": "sum", "target": "max"}).toDF("source", "taken", "target").collect()}
+    assert all(abs(a - b) <= 0.5 for a, b in taken.values()) and taken["s"][0] == 2 * size
+
+
 def test_drawn_blocks_are_cut_from_texts_and_make_the_counts(spark):
     rng = random.Random(8)
     rows = [(i if i % 7 else None, " ".join(f"d{i}w{j}\t" for j in range(rng.randint(0, 400))), rng.choice(["a", "b", None])) for i in range(60)]
