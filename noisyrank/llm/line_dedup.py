@@ -1,9 +1,8 @@
 """Lines that many documents share are dropped from all but one of them. DataFrame functions only.
 
 Lines are hashed where they are read. What is shuffled is a 16-byte hash with the document's id; the text itself moves
-once, when the positions to drop meet it. Counting has a partial aggregate before its shuffle and the join of lines
-with the repeated hashes is a plain equi-join that adaptive execution can split, so a line that a third of all
-documents hold is no hot spot.
+once, when the positions to drop meet it. Counting has a partial aggregate before its shuffle, and lines that more than
+a thousandth of all repeated lines are equal to are spread over many tasks when they meet their count.
 """
 
 from __future__ import annotations
@@ -11,7 +10,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from noisyrank.llm.text import SPACE_CHARS, ascii_lower, documents
+from noisyrank.llm.text import SPACE_CHARS, ascii_lower, documents, numbered, spread_join
+from noisyrank.plans.scratch import Stored
 
 
 def line_key(line: Column) -> Column:
@@ -33,41 +33,39 @@ def drop_repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     ``min_docs`` documents hold are dropped everywhere but in the largest id that holds them. Rows that share an id
     are one document when documents are counted, each keeps its own text. A null text is one empty line; a row with a
     null id is not counted and loses nothing; empty tables give empty results. ``unique_ids`` says whether ids are
-    known to be unique; None looks (a count of ids alone). Columns of any other name are carried along.
+    known to be unique; None looks (a count of ids alone). Other columns are carried along, but for n_lines and n_dropped,
+    which are written anew.
     """
-    spare = [c for c in docs.columns if c.startswith("__ld_")]
-    if spare:
-        raise ValueError(f"column names starting with __ld_ are taken: {spare}")
+    own, (id_, text) = numbered(docs, id_col, text_col)
     if unique_ids is None:
-        unique_ids = not _ids_repeat(docs, id_col)
-    src = docs.select(F.col(id_col).alias("__ld_id"), F.col(text_col).alias("__ld_text"))
-    tag = F.xxhash64("__ld_text")
+        unique_ids = not _ids_repeat(own, id_)
+    src = own.select(F.col(id_).alias("id"), F.col(text).alias("text"))
     hashes = F.transform(
-        F.filter(F.transform(_lines(F.col("__ld_text")), line_key), lambda k: F.char_length(k) >= min_chars), lambda k: F.unhex(F.md5(k))
+        F.filter(F.transform(_lines(F.col("text")), line_key), lambda k: F.char_length(k) >= min_chars), lambda k: F.unhex(F.md5(k))
     )
-    held = src.where("__ld_id is not null").select("__ld_id", F.explode(F.array_distinct(hashes)).alias("__ld_hash"))
+    held = src.where("id is not null").select("id", F.explode(F.array_distinct(hashes)).alias("hash"))
     if not unique_ids:
         held = held.distinct()
-    hot = held.groupBy("__ld_hash").agg(F.count("*").alias("__ld_n"), F.max("__ld_id").alias("__ld_keep")).where(F.col("__ld_n") >= min_docs).select("__ld_hash", "__ld_keep")
+    repeated = held.groupBy("hash").agg(F.count("*").alias("n"), F.max("id").alias("keep")).where(F.col("n") >= min_docs)
+    repeated = Stored(repeated, "repeated").df
 
-    key = line_key(F.col("__ld_line"))
+    key = line_key(F.col("line"))
     placed = (
-        src.where("__ld_id is not null")
-        .select("__ld_id", tag.alias("__ld_tag"), F.posexplode(_lines(F.col("__ld_text"))).alias("__ld_pos", "__ld_line"))
+        src.where("id is not null")
+        .select("id", F.xxhash64("text").alias("tag"), F.posexplode(_lines(F.col("text"))).alias("pos", "line"))
         .where(F.char_length(key) >= min_chars)
-        .select("__ld_id", "__ld_tag", "__ld_pos", F.unhex(F.md5(key)).alias("__ld_hash"))
+        .select("id", "tag", "pos", F.unhex(F.md5(key)).alias("hash"))
     )
-    drops = placed.join(hot, "__ld_hash").where("__ld_id <> __ld_keep").groupBy("__ld_id", "__ld_tag").agg(F.collect_set("__ld_pos").alias("__ld_drop"))
-
-    own = docs.withColumns({"__ld_id": F.col(id_col), "__ld_tag": F.xxhash64(F.col(text_col))})
-    met = own.join(drops, ["__ld_id", "__ld_tag"], "left").withColumn("__ld_lines", _lines(F.col(text_col)))
-    stay = F.array_except(F.sequence(F.lit(0), F.size("__ld_lines") - 1), F.col("__ld_drop"))
-    kept = F.when(F.col("__ld_drop").isNull(), F.coalesce(F.col(text_col), F.lit(""))).otherwise(
-        F.array_join(F.transform(stay, lambda i: F.get(F.col("__ld_lines"), i)), "\n")
-    )
-    counts = {"n_lines": F.size("__ld_lines").cast("long"), "n_dropped": F.coalesce(F.size("__ld_drop"), F.lit(0)).cast("long")}
-    rest = [F.col(c) for c in docs.columns if c not in {text_col, *counts}]
-    return met.select(*rest, kept.alias(text_col), *[v.alias(k) for k, v in counts.items()])
+    met = spread_join(placed, repeated, "hash", "n", F.struct("id", "pos"))
+    drops = met.where("id <> keep").groupBy("id", "tag").agg(F.collect_set("pos").alias("drop"))
+
+    marked = own.withColumns({"id": F.col(id_), "tag": F.xxhash64(text)})
+    met = marked.join(drops, ["id", "tag"], "left").withColumn("lines", _lines(F.col(text)))
+    stay = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), F.col("drop"))
+    kept = F.when(F.col("drop").isNull(), F.coalesce(F.col(text), F.lit(""))).otherwise(F.array_join(F.transform(stay, lambda i: F.get(F.col("lines"), i)), "\n"))
+    counts = {"n_lines": F.size("lines").cast("long"), "n_dropped": F.coalesce(F.size("drop"), F.lit(0)).cast("long")}
+    out = {c: kept if f"c{i}" == text else F.col(f"c{i}") for i, c in enumerate(docs.columns) if c not in counts} | counts
+    return met.select(*[v.alias(k) for k, v in out.items()])
 
 
 def op2_line_dedup(spark, sf_dir):
