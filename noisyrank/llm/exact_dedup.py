@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from noisyrank.llm.text import SPACE_CLASS, documents
+from noisyrank.llm.text import SPACE_CLASS, documents, numbered, spread_join
 from noisyrank.plans.scratch import Stored
 
 LEAST, MASK_BITS, MOST = 2048, 12, 65536
@@ -102,16 +102,20 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     that share id and text are told apart by nothing: exactly one of them is kept. A null id sorts first, so such a
     row stays when its text repeats. Empty tables give empty results.
     """
-    ids = Stored(chunk_dictionary(docs, id_col, text_col).select("chunk_key", F.xxhash64("chunk_id.doc", "chunk_id.text_sha256", "chunk_id.seq").alias("short"), "chunk_id"), "chunks").df
+    ids = Stored(chunk_dictionary(docs, id_col, text_col), "chunks").df
     placed = occurrences(docs, id_col, text_col, False).join(ids, "chunk_key")
     # An identifier is a place in the corpus; its text hash tells repeated ids apart and isn't needed in the list.
     lists = placed.groupBy("doc", "text_sha256", "n").agg(
         F.array_sort(F.collect_set(F.struct("seq", F.struct("chunk_id.doc", F.xxhash64("chunk_id.text_sha256").alias("tag"), F.col("chunk_id.seq").alias("at")).alias("id")))).alias("pairs"), F.count("*").alias("seen")
     )
-    recipes = Stored(lists.select("doc", "text_sha256", F.transform("pairs", lambda p: p["id"]).alias("recipe"), (F.col("seen") / F.col("n")).cast("long").alias("times")), "recipes").df
-    groups = recipes.groupBy("recipe").agg(F.min(F.struct(F.col("doc").isNotNull().alias("known"), "doc")).alias("least"), F.sum("times").alias("group_size"))
-    # Both sides carry the recipe's hash first: comparing lists is then rare.
-    met = recipes.join(groups.withColumnRenamed("recipe", "group_recipe"), F.col("recipe") == F.col("group_recipe"))
+    recipe = F.transform("pairs", lambda p: p["id"])
+    recipes = Stored(lists.select("doc", "text_sha256", recipe.alias("recipe"), F.xxhash64(recipe).alias("short"), (F.col("seen") / F.col("n")).cast("long").alias("times")), "recipes").df
+    # One group per hash of a recipe, then whole recipes are compared: a row whose recipe is another one of that hash is set apart.
+    least = F.min(F.struct(F.col("doc").isNotNull().alias("known"), "doc"))
+    groups = recipes.groupBy("short", "recipe").agg(least.alias("least"), F.sum("times").alias("group_size"), F.count("*").alias("rows"))
+    by_hash = groups.groupBy("short").agg(F.sum("rows").alias("rows"), F.collect_list(F.struct(F.col("recipe").alias("its"), "least", "group_size")).alias("groups"))
+    met = spread_join(recipes, Stored(by_hash, "recipe_groups").df, "short", "rows", F.struct("doc", "text_sha256"))
+    met = met.withColumn("own", F.filter("groups", lambda g: g["its"] == F.col("recipe"))[0]).select("doc", "text_sha256", "times", "own.least", "own.group_size")
     return met.select(
         F.col("doc").alias("doc_id"), F.col("least.doc").alias("keep_id"), "group_size", F.explode(F.transform(F.sequence(F.lit(1), "times"), lambda i: i == 1)).alias("first_copy"),
         F.col("doc").eqNullSafe(F.col("least.doc")).alias("is_least"), "text_sha256",
@@ -119,11 +123,16 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def drop_exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs that exact_groups keeps, with all columns."""
-    keys = exact_groups(docs, id_col, text_col).where("kept").select(F.col("doc_id").alias("__ed_id"), F.col("text_sha256").alias("__ed_sha"))
-    own = docs.withColumns({"__ed_id": F.col(id_col).cast("long"), "__ed_sha": F.sha2(F.regexp_replace(F.coalesce(F.col(text_col), F.lit("")), SPACE_CLASS + "+", " "), 256)})
-    met = own.join(keys.withColumnsRenamed({"__ed_id": "__ed_id2", "__ed_sha": "__ed_sha2"}), F.col("__ed_id").eqNullSafe(F.col("__ed_id2")) & (F.col("__ed_sha") == F.col("__ed_sha2")), "left_semi")
-    return met.dropDuplicates(["__ed_id", "__ed_sha"]).select(*docs.columns)
+    """The rows of docs that exact_groups keeps, with all columns, whatever their names.
+
+    Null texts count as empty, a null id comes before all others, and of rows alike in id and text one stays. An empty
+    table gives an empty one.
+    """
+    own, (id_, text) = numbered(docs, id_col, text_col)
+    keys = exact_groups(own, id_, text).where("kept").select(F.col("doc_id").alias("kept_id"), F.col("text_sha256").alias("kept_sha"))
+    marked = own.withColumns({"own_id": F.col(id_).cast("long"), "own_sha": F.sha2(F.regexp_replace(F.coalesce(F.col(text), F.lit("")), SPACE_CLASS + "+", " "), 256)})
+    met = marked.join(keys, F.col("own_id").eqNullSafe(F.col("kept_id")) & (F.col("own_sha") == F.col("kept_sha")), "left_semi")
+    return met.dropDuplicates(["own_id", "own_sha"]).select(*own.columns).toDF(*docs.columns)
 
 
 def op5_exact_dedup(spark, sf_dir):
