@@ -80,7 +80,7 @@ class LanguageModel:
         return cls.of_counts(count_grams(samples))
 
     def of_words(self, words: list[str]) -> np.ndarray:
-        """Log-likelihood of each word under each language, per n-gram so that long words don't outvote all others."""
+        """Log-likelihood of each word under each language, summed over its n-grams."""
         code, owner = grams(words)
         total = np.zeros((len(words), self.table.shape[1]))
         starts = np.argsort(owner, kind="stable")
@@ -207,16 +207,28 @@ def _counter(batches):
         yield pa.RecordBatch.from_arrays([pa.array([lang] * (len(at) + 1)), pa.array(np.r_[0, at]), pa.array(np.r_[0.0, of[at]])], names=["lang", "bucket", "n"])
 
 
+def training_ids(docs: DataFrame, per_language: int) -> DataFrame:
+    """Ids of at most per_language documents of each language, those of the smallest id hashes.
+
+    Languages are counted first. Only ids of a hash below each language's cut, four times what is wanted on average,
+    are ranked, so a language with most of the rows brings no more of them to its task than any other.
+    """
+    labelled = docs.where(F.col("lang").isNotNull() & ~held_out(F.col("doc_id"))).select("doc_id", "lang")
+    of = labelled.groupBy("lang").agg(F.count("*").alias("n"))
+    share = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) / float(1 << 30)
+    few = labelled.join(F.broadcast(of), "lang").where(share * F.col("n") <= 4.0 * per_language + 64)
+    order = W.partitionBy("lang").orderBy(share, F.xxhash64("doc_id"), "doc_id")
+    return few.withColumn("nth", F.row_number().over(order)).where(F.col("nth") <= per_language).select("doc_id").distinct()
+
+
 def learn(docs: DataFrame, per_language: int = TRAIN_PER_LANGUAGE) -> LanguageModel:
     """A model from the whole texts of per_language documents of each language at most; every other document is only predicted.
 
-    The documents are those of the smallest id hashes, hence the same on each run. Ids are chosen before any text is
-    read, texts are counted where they are, and no more than the table of buckets and languages reaches the driver.
+    Ids are chosen before any text is read and broadcast to the texts, as there are at most per_language of them for
+    each language, and a column of the model's table for each language is in every worker anyway. Texts are counted
+    where they are, and no more than the table of buckets and languages reaches the driver.
     """
-    labelled = docs.where(F.col("lang").isNotNull() & ~held_out(F.col("doc_id"))).select("doc_id", "lang")
-    order = W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    chosen = labelled.withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_language).select("doc_id").distinct()
-    sample = docs.where(F.col("lang").isNotNull()).join(chosen, "doc_id", "left_semi").select("lang", "text")
+    sample = docs.where(F.col("lang").isNotNull()).select("doc_id", "lang", "text").join(F.broadcast(training_ids(docs, per_language)), "doc_id", "left_semi").select("lang", "text")
     summed = sample.mapInArrow(_counter, "lang string, bucket long, n double").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
     counts: dict[str, np.ndarray] = {}
     for r in summed.collect():
