@@ -81,7 +81,7 @@ def test_files_large_and_small_lose_no_link(monkeypatch):
     want = components(n, [(i, j) for i in range(n) for j in range(i) if int(prints[i] ^ prints[j]).bit_count() <= 3])
     for limit in (4096, 50):
         monkeypatch.setattr(S, "FILE_ROWS", limit)
-        links = S.links_of_files(np.zeros(n, np.uint64), prints, np.zeros(n, np.uint64))
+        links = S.links_of_files(np.zeros(n, np.uint64), prints, S.distance_tables(prints), np.zeros(n, np.uint64))
         assert components(n, links) == want
 
 
@@ -95,7 +95,19 @@ def test_near_links_equal_all_pairs(spark):
             prints.add(at)
     prints = sorted(prints)
     signed = [p - (1 << 64) if p >> 63 else p for p in prints]
-    got = S.near_links(spark.createDataFrame([(p,) for p in signed], "print long")).collect()
+    far = S.distance_tables(np.array(prints, np.uint64)).tolist()
+    rows = spark.createDataFrame(list(zip(signed, far, strict=True)), "print long, far long")
     at = {p: i for i, p in enumerate(signed)}
     n = len(prints)
+    assert S.filed(rows, 2).where("choice >= 20").count() and not S.filed(rows).where("choice >= 20").count()
+    got, again = S.near_links(rows).collect(), S.near_links(rows, 2).collect()
+    assert components(n, [(at[r.src], at[r.dst]) for r in again]) == components(n, [(at[r.src], at[r.dst]) for r in got])
     assert components(n, [(at[r.src], at[r.dst]) for r in got]) == components(n, [(i, j) for i in range(n) for j in range(i) if (prints[i] ^ prints[j]).bit_count() <= 3])
+
+
+def test_distance_tables_discard_pairs_but_no_near_one():
+    rng = np.random.default_rng(5)
+    prints = np.unique(rng.integers(0, 1 << 63, 3000, dtype=np.uint64))
+    tally = {}
+    S.links_of_files(np.zeros(len(prints), np.uint64), prints, S.distance_tables(prints), np.zeros(len(prints), np.uint64), tally)
+    assert tally["met"] == len(prints) * (len(prints) - 1) // 2 and tally["compared"] < 0.05 * tally["met"]
