@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 from noisyrank.operators.cover import CoverCounter
 from noisyrank.operators.merge import rank_groups
 from noisyrank.operators.rules import Rule
+from noisyrank.plans.scratch import Stored
 
 
 @dataclass(frozen=True)
@@ -22,58 +23,68 @@ class Floor:
 
 
 def prefix_graph(groups: DataFrame, maybe: Rule, m: int) -> tuple[list[tuple[int, float]], dict[int, set[int]]]:
-    """The m heaviest groups, heaviest first, and the necessary rule's graph on them. Bounded by m."""
-    heads = rank_groups(groups, m)
-    rows = heads.select("group_id", "size", "rank", "rep").collect()
-    order = [(r.group_id, r["size"]) for r in sorted(rows, key=lambda r: r["rank"])]
+    """The m heaviest groups, heaviest first, and the necessary rule's graph on them. Only ids, weights and edges come to the driver."""
+    heads = Stored(rank_groups(groups, m).select("group_id", "size", "rank", "rep"), "heads").df
+    order = [(r.group_id, r["size"]) for r in heads.select("group_id", "size").orderBy("rank").collect()]
     adj: dict[int, set[int]] = {g: set() for g, _ in order}
     if len(order) > 1:
-        local = groups.sparkSession.createDataFrame(rows, heads.select("group_id", "size", "rank", "rep").schema)
-        for e in maybe.pairs(local).collect():
-            adj[e.src].add(e.dst)
-            adj[e.dst].add(e.src)
+        for src, dst in maybe.pairs(heads).collect():
+            adj[src].add(dst)
+            adj[dst].add(src)
     return order, adj
 
 
-def scan(order: list[tuple[int, float]], adj: dict[int, set[int]], k: int, method: str) -> Floor | None:
-    """First prefix on which the count of certain entities reaches k; None if none does."""
-    counts = []
-    seen: set[int] = set()
-    kept: set[int] = set()
-    counter = CoverCounter()
-    count = 0
-    for i, (g, size) in enumerate(order, 1):
-        earlier = adj[g] & seen
-        if method == "cover":
-            count = counter.add(g, earlier)
-        elif method == "weak":
-            count += not earlier
-        else:  # an independent set, grown in order of weight
-            if not adj[g] & kept:
-                kept.add(g)
-                count += 1
-        seen.add(g)
-        counts.append(count)
-        if count >= k:
-            return Floor(i, size, True, tuple(counts))
+class Scan:
+    """Counts certain entities while groups come, heaviest first: 'cover', 'weak', or 'independent' (a set grown in order of weight)."""
+
+    def __init__(self, method: str):
+        self.method, self.counts = method, []
+        self.seen: set[int] = set()
+        self.kept: set[int] = set()
+        self.counter = CoverCounter()
+
+    def add(self, group: int, peers: set[int]) -> int:
+        earlier = peers & self.seen
+        last = self.counts[-1] if self.counts else 0
+        if self.method == "cover":
+            count = self.counter.add(group, earlier)
+        elif self.method == "weak":
+            count = last + (not earlier)
+        else:
+            free = not peers & self.kept
+            if free:
+                self.kept.add(group)
+            count = last + free
+        self.seen.add(group)
+        self.counts.append(int(count))
+        return count
+
+
+def scan(order: list[tuple[int, float]], adj: dict[int, set[int]], k: int, method: str, state: Scan | None = None) -> Floor | None:
+    """First prefix on which the count of certain entities reaches k; None if none does. state holds what was scanned before."""
+    state = state or Scan(method)
+    for g, size in order[len(state.counts) :]:
+        if state.add(g, adj[g]) >= k:
+            return Floor(len(state.counts), size, True, tuple(state.counts))
     return None
 
 
 def find_floor(groups: DataFrame, maybe: Rule, k: int, method: str = "cover", cap: int = 20_000) -> Floor:
-    """The floor by 'cover', 'weak' or 'independent' counting, over prefixes that double until they suffice.
+    """The floor by 'cover', 'weak' or 'independent' counting, over prefixes that grow fourfold until they suffice.
 
-    The estimate may fall when a vertex comes; prefixes are hence scanned in order up to the first success. Without
-    success in all groups, or in the first ``cap``, the floor is 0 and nothing may be dropped.
+    The estimate may fall when a vertex comes; prefixes are hence scanned in order up to the first success, and what
+    was counted for a shorter one is carried on. Without success in all groups, or in the first ``cap``, the floor is 0:
+    nothing is dropped then, so no answer is lost.
     """
-    m = min(max(2 * k, 64), cap)
+    m, state = min(max(2 * k, 64), cap), Scan(method)
     while True:
         order, adj = prefix_graph(groups, maybe, m)
-        found = scan(order, adj, k, method)
+        found = scan(order, adj, k, method, state)
         if found:
             return found
         if len(order) < m or m >= cap:
             return Floor(len(order), 0.0, False)
-        m = min(2 * m, cap)
+        m = min(4 * m, cap)
 
 
 def floor_weak(groups: DataFrame, maybe: Rule, k: int) -> Floor:

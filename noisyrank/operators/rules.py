@@ -2,9 +2,9 @@
 
 A rule gives each row keys and can only hold for rows that share one; ``verify`` decides on such a pair. Keys may
 differ by side: a probe row offers few, a build row all of them (a prefix filter), and then the probe is the row of
-lesser rank. A pair that shares several keys is verified at the least of them only, so no distinct is needed. A thin
-rule, for rows of many keys, joins ids alone and fetches the fields for the distinct pairs.
-Fields are read from the struct column ``rep``.
+lesser rank. Only ids, ranks and hashes of keys are joined; fields, which are read from the struct column ``rep``, are
+fetched for the distinct pairs and verified there. A rule that its keys decide alone moves no field at all: a pair that
+shares several keys is taken at the least of them, so no distinct is needed.
 """
 
 from __future__ import annotations
@@ -22,7 +22,10 @@ Get = Callable[[str], Column]
 
 @dataclass(frozen=True)
 class Rule:
-    """name; keys of a row; verify(left, right); build keys and rank of a row for prefix-filtered rules."""
+    """name; keys of a row; verify(left, right); build keys and rank of a row for prefix-filtered rules.
+
+    need: how many build keys a pair shares at least, by the lesser of its ranks; never falling.
+    """
 
     name: str
     keys: Callable[[Get], Column]
@@ -30,7 +33,7 @@ class Rule:
     build_keys: Callable[[Get], Column] | None = None
     rank: Callable[[Get], Column] | None = None
     key_only: bool = False
-    thin: bool = False
+    need: Callable[[Column], Column] | None = None
 
     def holds(self, left: Get, right: Get) -> Column:
         """The rule on a given pair, whatever its keys."""
@@ -41,39 +44,33 @@ class Rule:
 
     def pairs(self, rows: DataFrame, id_col: str = "group_id", probe: DataFrame | None = None) -> DataFrame:
         """(src, dst), src < dst: pairs for which the rule holds. With probe, pairs of a probe row and a row, as (probe_id, peer_id)."""
-        if self.thin:
-            return self._thin_pairs(rows, id_col, probe)
-        base = lambda df: df.select(F.col(id_col).alias("id"), "rep")
-        get = lambda name: lambda f: F.col(f"{name}.rep").getField(f)
-        keyed = lambda df, keys: df.select(F.struct("id", "rep", keys(lambda f: F.col("rep").getField(f)).alias("keys"), self._rank(lambda f: F.col("rep").getField(f)).alias("rank")).alias("x"))
+        if self.verify is not None:
+            return self._verified_pairs(rows, id_col, probe)
+        get = lambda f: F.col("rep").getField(f)
         build = self.build_keys or self.keys
-        if probe is not None:
-            # Every row against every row: either side may be the one of lesser rank.
-            sides = [self._joined(keyed(base(probe), self.keys), keyed(base(rows), build), F.col("l.id") != F.col("r.id"), get)]
-            if self.build_keys:
-                lesser = (F.col("l.rank") < F.col("r.rank")) | ((F.col("l.rank") == F.col("r.rank")) & (F.col("l.id") < F.col("r.id")))
-                greater = (F.col("l.rank") > F.col("r.rank")) | ((F.col("l.rank") == F.col("r.rank")) & (F.col("l.id") > F.col("r.id")))
-                sides = [self._joined(keyed(base(probe), self.keys), keyed(base(rows), build), lesser, get), self._joined(keyed(base(probe), build), keyed(base(rows), self.keys), greater, get)]
-            out = sides[0]
-            for s in sides[1:]:
-                out = out.unionByName(s)
-            return out.select(F.col("l.id").alias("probe_id"), F.col("r.id").alias("peer_id"))
+        keyed = lambda df, keys: df.select(F.struct(F.col(id_col).alias("id"), keys(get).alias("keys"), self._rank(get).alias("rank")).alias("x"))
+        lesser = (F.col("l.rank") < F.col("r.rank")) | ((F.col("l.rank") == F.col("r.rank")) & (F.col("l.id") < F.col("r.id")))
+        if probe is None:
+            met = self._joined(keyed(rows, self.keys), keyed(rows, build), lesser if self.build_keys else F.col("l.id") < F.col("r.id"))
+            return met.select(F.least("l.id", "r.id").alias("src"), F.greatest("l.id", "r.id").alias("dst"))
+        # Every probe row against every row: either side may be the one of lesser rank.
         if self.build_keys:
-            once = (F.col("l.rank") < F.col("r.rank")) | ((F.col("l.rank") == F.col("r.rank")) & (F.col("l.id") < F.col("r.id")))
+            met = self._joined(keyed(probe, self.keys), keyed(rows, build), lesser)
+            met = met.unionByName(self._joined(keyed(probe, build), keyed(rows, self.keys), ~lesser & (F.col("l.id") != F.col("r.id"))))
         else:
-            once = F.col("l.id") < F.col("r.id")
-        met = self._joined(keyed(base(rows), self.keys), keyed(base(rows), build), once, get)
-        return met.select(F.least("l.id", "r.id").alias("src"), F.greatest("l.id", "r.id").alias("dst"))
+            met = self._joined(keyed(probe, self.keys), keyed(rows, build), F.col("l.id") != F.col("r.id"))
+        return met.select(F.col("l.id").alias("probe_id"), F.col("r.id").alias("peer_id"))
 
-    def _thin_pairs(self, rows: DataFrame, id_col: str, probe: DataFrame | None) -> DataFrame:
+    def _verified_pairs(self, rows: DataFrame, id_col: str, probe: DataFrame | None) -> DataFrame:
         of = lambda f: F.col("rep").getField(f)
         build = self.build_keys or self.keys
 
         def keyed(df: DataFrame, keys, side: str) -> DataFrame:
-            return df.select(F.col(id_col).alias(side), self._rank(of).alias(f"rank_{side}"), F.explode(F.transform(keys(of), lambda k: F.xxhash64(k))).alias("key"))
+            both = F.explode(F.transform(keys(of), lambda k: F.struct(F.xxhash64(k).alias("key"), F.hash(k).alias("more"))))
+            return df.select(F.col(id_col).alias(side), self._rank(of).alias(f"rank_{side}"), both.alias("k")).select(side, f"rank_{side}", "k.key", "k.more")
 
         def met(a: DataFrame, b: DataFrame, keys_a, keys_b, once) -> DataFrame:
-            return keyed(a, keys_a, "a").join(keyed(b, keys_b, "b"), "key").where(once).select("a", "b").distinct()
+            return keyed(a, keys_a, "a").join(keyed(b, keys_b, "b"), ["key", "more"]).where(once).select("a", "b").distinct()
 
         lesser = (F.col("rank_a") < F.col("rank_b")) | ((F.col("rank_a") == F.col("rank_b")) & (F.col("a") < F.col("b")))
         if probe is None:
@@ -82,9 +79,9 @@ class Rule:
             found = met(probe, rows, self.keys, build, lesser).unionByName(met(probe, rows, build, self.keys, ~lesser & (F.col("a") != F.col("b"))))
         else:
             found = met(probe, rows, self.keys, build, F.col("a") != F.col("b"))
-        if self.verify is not None:
-            left, right = (probe if probe is not None else rows).select(F.col(id_col).alias("a"), F.col("rep").alias("l")), rows.select(F.col(id_col).alias("b"), F.col("rep").alias("r"))
-            found = found.join(left, "a").join(right, "b").where(self.verify(lambda f: F.col("l").getField(f), lambda f: F.col("r").getField(f)))
+        left = (probe if probe is not None else rows).select(F.col(id_col).alias("a"), F.col("rep").alias("l"))
+        right = rows.select(F.col(id_col).alias("b"), F.col("rep").alias("r"))
+        found = found.join(left, "a").join(right, "b").where(self.verify(lambda f: F.col("l").getField(f), lambda f: F.col("r").getField(f)))
         if probe is not None:
             return found.select(F.col("a").alias("probe_id"), F.col("b").alias("peer_id"))
         return found.select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst"))
@@ -92,13 +89,13 @@ class Rule:
     def _rank(self, get: Get) -> Column:
         return self.rank(get) if self.rank else F.lit(0)
 
-    def _joined(self, left: DataFrame, right: DataFrame, once: Column, get) -> DataFrame:
+    def _joined(self, left: DataFrame, right: DataFrame, once: Column) -> DataFrame:
         a = left.select(F.col("x").alias("l"), F.explode("x.keys").alias("key"))
         b = right.select(F.col("x").alias("r"), F.explode("x.keys").alias("key"))
         met = a.join(b, "key").where(once)
         if not self.key_only or self.build_keys:
             met = met.where(F.col("key") == F.array_min(F.array_intersect("l.keys", "r.keys")))
-        return met if self.verify is None else met.where(self.verify(get("l"), get("r")))
+        return met
 
 
 class MaybeRule(Rule):
@@ -111,7 +108,7 @@ class MaybeRule(Rule):
         return MaybeRule(name or f"shares_{at_least}_{tokens}", keys, lambda a, b: overlap(a(tokens), b(tokens)) >= at_least)
 
     @staticmethod
-    def overlap_small(tokens: str, t: float, strict: bool = True, equal: tuple[str, ...] = (), and_also=None, name: str | None = None, thin: bool = False) -> MaybeRule:
+    def overlap_small(tokens: str, t: float, strict: bool = True, equal: tuple[str, ...] = (), and_also=None, name: str | None = None) -> MaybeRule:
         """Overlap over the smaller set above t (at least t unless strict), equal fields, and another condition.
 
         The smaller set must share its floor(t*s)+1 (or ceil(t*s)) tokens with the other one, so it needs to offer no
@@ -132,7 +129,7 @@ class MaybeRule(Rule):
             ok = (got > t + 1e-9) if strict else (got >= t - 1e-9)
             return ok & and_also(a, b) if and_also else ok
 
-        return MaybeRule(name or f"overlap_{tokens}", some, verify, lambda g: F.transform(g(tokens), lambda w: block(g, w)), lambda g: F.size(g(tokens)), thin=thin)
+        return MaybeRule(name or f"overlap_{tokens}", some, verify, lambda g: F.transform(g(tokens), lambda w: block(g, w)), lambda g: F.size(g(tokens)), need=need)
 
     @staticmethod
     def tfidf(tokens: str, idf: dict[str, float], t: float, name: str | None = None) -> MaybeRule:
@@ -157,13 +154,13 @@ class SureRule(Rule):
         return SureRule(name or f"same_{tokens}", keys, key_only=True)
 
     @staticmethod
-    def jaccard_at_least(tokens: str, t: float, name: str | None = None, thin: bool = False) -> SureRule:
+    def jaccard_at_least(tokens: str, t: float, name: str | None = None) -> SureRule:
         """Jaccard of at least t: a set of s tokens needs ceil(t*s) shared ones, so it offers the rest and one."""
         def some(g: Get) -> Column:
             s = F.size(g(tokens))
             return F.slice(F.array_sort(g(tokens)), 1, F.when(s > 0, s - F.ceil(s * t - 1e-9).cast("int") + 1).otherwise(0))
 
-        return SureRule(name or f"jaccard_{tokens}", some, lambda a, b: jaccard(a(tokens), b(tokens)) >= t - 1e-9, thin=thin)
+        return SureRule(name or f"jaccard_{tokens}", some, lambda a, b: jaccard(a(tokens), b(tokens)) >= t - 1e-9)
 
 
 def _all_there(g: Get, fields) -> Column:

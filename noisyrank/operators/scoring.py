@@ -131,7 +131,7 @@ def group_scores(pairs: DataFrame, grouping: DataFrame, cohesion: str = "sum") -
     inside = met.where("ga = gb and score > 0").groupBy(F.col("ga").alias("group_id")).agg((F.sum("score") * 2 if cohesion == "sum" else F.min("score")).alias("inside"))
     cross = met.where("ga <> gb and score < 0")
     leaving = cross.select(F.col("ga").alias("group_id"), "score").unionByName(cross.select(F.col("gb").alias("group_id"), "score")).groupBy("group_id").agg(F.sum("score").alias("leaving"))
-    zero = F.lit(0.0)
+    zero = F.lit(0)  # scores may be decimals, whose sums don't depend on their order
     return grouping.select("group_id").distinct().join(inside, "group_id", "left").join(leaving, "group_id", "left").select("group_id", (F.coalesce("inside", zero) - F.coalesce("leaving", zero)).alias("score"))
 
 

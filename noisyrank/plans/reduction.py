@@ -75,7 +75,7 @@ def reduce_for_topk(mentions: DataFrame, query: TopKQuery, floor_at: float | Non
             held, step = merged
         elif query.use_sure:
             out, step = merge_sure(groups, level.sure, query.rep)
-            held, step = Stored(out, "groups").df, Stored(step, "membership").df
+            held = Stored(out, "groups").df  # membership is only computed when it is asked for
         else:
             held, step = Stored(groups, "groups").df, groups.select(F.col("group_id").alias("record_id"), "group_id")
         counts = held.agg(F.count("*").alias("n"), F.sum("n_members").alias("records")).first()

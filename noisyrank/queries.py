@@ -177,13 +177,13 @@ def _(spark, sf):
 
 @query("embedding_cosine", """
 SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) AS likeness
-FROM {embeddings} a JOIN {embeddings} b ON a.label = b.label AND a.vec_id < b.vec_id WHERE list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) >= 0.9
+FROM {embeddings} a JOIN {embeddings} b ON a.label = b.label AND a.vec_id < b.vec_id WHERE list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) >= 0.3
 """)
 def _(spark, sf):
     e = spark.read.parquet(f"{sf}/embeddings.parquet")
     a, b = e.select(F.col("vec_id").alias("a"), F.col("embedding").alias("va"), "label"), e.select(F.col("vec_id").alias("b"), F.col("embedding").alias("vb"), "label")
     like = similarity.cosine(F.col("va"), F.col("vb"))
-    return a.join(b, "label").where("a < b").withColumn("likeness", like).where("likeness >= 0.9").select("a", "b", F.round("likeness", 6).alias("likeness"))
+    return a.join(b, "label").where("a < b").withColumn("likeness", like).where("likeness >= 0.3").select("a", "b", F.round("likeness", 6).alias("likeness"))
 
 
 # --- Rules ------------------------------------------------------------------------------------------------------------
@@ -204,16 +204,12 @@ def author_names(spark, sf):
 
 
 for _name, _rule in (("exam_n1", R.EXAM_N1), ("exam_n2", R.EXAM_N2)):
-    query(f"maybe_pairs_{_name}", SQL_EDGES[_name])(lambda s, d, r=_rule: _distinct_if_many(r, exam_groups(s, d)))
+    query(f"maybe_pairs_{_name}", SQL_EDGES[_name])(lambda s, d, r=_rule: r.pairs(exam_groups(s, d)))
 for _name, _rule in (("author_n1", R.AUTHOR_N1), ("author_n2", R.AUTHOR_N2)):
     query(f"maybe_pairs_{_name}", SQL_EDGES[_name])(lambda s, d, r=_rule: r.pairs(author_names(s, d)))
 query("sure_pairs_exam_s2", SQL_EDGES["exam_s2"])(lambda s, d: R.EXAM_S2.pairs(exam_groups(s, d)))
 
 
-def _distinct_if_many(rule, groups):
-    return rule.pairs(groups)
-
-
 @query("rule_soundness")
 def _(spark, sf):
     # Equal rows are merged first: rules see the same fields on fewer pairs.
@@ -518,21 +514,28 @@ def _(spark, sf):
 
 
 @query("group_scores", _grouping_sql("""
-SELECT g.group_id, round(coalesce((SELECT 2 * sum(score) FROM met WHERE ga = gb AND score > 0 AND ga = g.group_id), 0) - coalesce((SELECT sum(score) FROM met WHERE ga <> gb AND score < 0 AND (ga = g.group_id OR gb = g.group_id)), 0), 2) AS score
+SELECT g.group_id, round(coalesce((SELECT 2 * sum(score::DECIMAL(18, 6)) FROM met WHERE ga = gb AND score > 0 AND ga = g.group_id), 0) - coalesce((SELECT sum(score::DECIMAL(18, 6)) FROM met WHERE ga <> gb AND score < 0 AND (ga = g.group_id OR gb = g.group_id)), 0), 2)::DOUBLE AS score
 FROM (SELECT DISTINCT group_id FROM grouping) g
 """))
 def _(spark, sf):
     groups, pairs = exam_pairs(spark, sf)
-    return scoring.group_scores(pairs, baselines.closure_grouping(pairs, groups)).select("group_id", F.round("score", 2).alias("score"))
+    return _exact_scores(groups, pairs, "sum")
 
 
 @query("group_scores_weakest", _grouping_sql("""
-SELECT g.group_id, round(coalesce((SELECT min(score) FROM met WHERE ga = gb AND score > 0 AND ga = g.group_id), 0) - coalesce((SELECT sum(score) FROM met WHERE ga <> gb AND score < 0 AND (ga = g.group_id OR gb = g.group_id)), 0), 2) AS score
+SELECT g.group_id, round(coalesce((SELECT min(score::DECIMAL(18, 6)) FROM met WHERE ga = gb AND score > 0 AND ga = g.group_id), 0) - coalesce((SELECT sum(score::DECIMAL(18, 6)) FROM met WHERE ga <> gb AND score < 0 AND (ga = g.group_id OR gb = g.group_id)), 0), 2)::DOUBLE AS score
 FROM (SELECT DISTINCT group_id FROM grouping) g
 """))
 def _(spark, sf):
     groups, pairs = exam_pairs(spark, sf)
-    return scoring.group_scores(pairs, baselines.closure_grouping(pairs, groups), "min").select("group_id", F.round("score", 2).alias("score"))
+    return _exact_scores(groups, pairs, "min")
+
+
+def _exact_scores(groups, pairs, cohesion):
+    """Scores as decimals: their sums are the same in any order, also where two places end in a half."""
+    grouping = baselines.closure_grouping(pairs, groups)
+    scores = scoring.group_scores(pairs.withColumn("score", F.col("score").cast("decimal(18,6)")), grouping, cohesion)
+    return scores.select("group_id", F.round("score", 2).cast("double").alias("score"))
 
 
 @query("disagreements", _grouping_sql("SELECT count(*) FILTER ((ga = gb AND score < 0) OR (ga <> gb AND score > 0)) AS violations FROM met"))

@@ -6,6 +6,8 @@ import re
 
 from pyspark.sql import DataFrame, SparkSession
 
+from noisyrank.plans.scratch import Stored
+
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
 # name: (Spark, DuckDB); {0}, {1}... are the arguments.
@@ -62,8 +64,10 @@ def render(sql: str, duck: bool) -> str:
 class Views:
     """Named views as SQL over the tables and each other, for both engines."""
 
-    def __init__(self) -> None:
+    def __init__(self, kept: tuple[str, ...] = ()) -> None:
         self.sql: dict[str, str] = {}
+        self.kept = kept
+        self._stored: dict[tuple[str, str, str], Stored] = {}
 
     def add(self, name: str, sql: str) -> None:
         self.sql[name] = sql
@@ -85,7 +89,14 @@ class Views:
         def one(text: str) -> DataFrame:
             names = set(re.findall(r"\{(\w+)\}", text))
             for n in names:
-                if n not in got:
+                if n in got:
+                    continue
+                if n in self.kept:
+                    where = (spark.sparkContext.applicationId, sf_dir, n)
+                    if where not in self._stored:
+                        self._stored[where] = Stored(one(self.sql[n]), n)
+                    got[n] = spark.read.schema(self._stored[where].df.schema).parquet(self._stored[where].path)
+                else:
                     got[n] = one(self.sql[n]) if n in self.sql else spark.read.parquet(f"{sf_dir}/{n}.parquet")
             return spark.sql(render(text, False), **{n: got[n] for n in names})
 

@@ -54,8 +54,8 @@ ASSETS = [Level(ASSET_S1, ASSET_N1)]
 
 # Documents: print, shingles.
 DOCUMENT_S1 = SureRule.equal("print", name="document_s1")
-DOCUMENT_S2 = SureRule.jaccard_at_least("shingles", 0.9, name="document_s2", thin=True)
-DOCUMENT_N1 = MaybeRule.overlap_small("shingles", 0.3, strict=False, name="document_n1", thin=True)
+DOCUMENT_S2 = SureRule.jaccard_at_least("shingles", 0.9, name="document_s2")
+DOCUMENT_N1 = MaybeRule.overlap_small("shingles", 0.3, strict=False, name="document_n1")
 DOCUMENTS = [Level(DOCUMENT_S1, DOCUMENT_N1), Level(DOCUMENT_S2, DOCUMENT_N1)]
 
 # Sites: site, title, title_words.

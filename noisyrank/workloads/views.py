@@ -7,7 +7,8 @@ from __future__ import annotations
 
 from noisyrank.workloads.dialect import Views
 
-V = Views()
+#: Views that many others read are written once per session and table folder.
+V = Views(kept=("name_dictionary",))
 
 #: Words kept in the dictionary at most, those of the smallest md5.
 DICTIONARY_WORDS = 1 << 20
@@ -67,16 +68,17 @@ FROM {lineitem} GROUP BY l_orderkey, l_partkey, l_linenumber
 
 def _exams(name: str, key: str) -> None:
     V.add(f"{name}_keyed", f"""
-SELECT o, p, n, shipped, weight, {key} AS k, @num(concat('x', @str(o), '-', @str(p), '-', @str(n))) % 100 AS noise
-FROM {{exam_raw}} CROSS JOIN (SELECT max(p_partkey) + 1 AS np FROM {{part}})
+SELECT *, k % nd AS di FROM (
+  SELECT o, p, n, shipped, weight, {key} AS k, nd, @num(concat('x', @str(o), '-', @str(p), '-', @str(n))) % 100 AS noise
+  FROM {{exam_raw}} CROSS JOIN (SELECT max(p_partkey) + 1 AS np FROM {{part}}) CROSS JOIN (SELECT count(*) AS nd FROM {{name_dictionary}})
+)
 """)
     V.add(f"{name}_mentions", f"""
 SELECT o * 1000000000 + p * 1000 + n AS record_id, k AS entity, weight, n AS paper, p_type AS class, p_brand AS school,
   CASE WHEN noise < 10 THEN @rx(full_name; ' '; '') WHEN noise < 15 THEN concat(substr(full_name, 1, 4), substr(full_name, 6)) ELSE full_name END AS name,
   CASE WHEN noise >= 15 AND noise < 25 THEN @day(shipped) ELSE @plus_days(1990-01-01; k % 9000) END AS birth_date
 FROM (
-  SELECT e.*, p_type, p_brand, concat(p_name, ' ', d.word) AS full_name FROM {{{name}_keyed}} e JOIN {{part}} ON p_partkey = k
-  CROSS JOIN (SELECT count(*) AS nd FROM {{name_dictionary}}) JOIN {{name_dictionary}} d ON d.idx = k % nd
+  SELECT e.*, p_type, p_brand, concat(p_name, ' ', d.word) AS full_name FROM {{{name}_keyed}} e JOIN {{part}} ON p_partkey = k JOIN {{name_dictionary}} d ON d.idx = di
 )
 """)
     V.add(f"{name}_rows", f"""

@@ -27,21 +27,18 @@ def jac(a, b):
 
 
 RULES = {
-    "shares 3": (lambda thin: MaybeRule.shares_word("tokens", 3), lambda a, b: share(a, b) >= 3),
-    "overlap > 0.6": (lambda thin: MaybeRule.overlap_small("tokens", 0.6, thin=thin), lambda a, b: min(len(a), len(b)) > 0 and share(a, b) / min(len(a), len(b)) > 0.6),
-    "overlap >= 0.5": (lambda thin: MaybeRule.overlap_small("tokens", 0.5, strict=False, thin=thin), lambda a, b: min(len(a), len(b)) > 0 and share(a, b) / min(len(a), len(b)) >= 0.5),
-    "jaccard": (lambda thin: SureRule.jaccard_at_least("tokens", 0.6, thin=thin), lambda a, b: jac(a, b) >= 0.6),
-    "same set": (lambda thin: SureRule.same_set("tokens"), lambda a, b: bool(a) and set(a) == set(b)),
+    "shares 3": (lambda: MaybeRule.shares_word("tokens", 3), lambda a, b: share(a, b) >= 3),
+    "overlap > 0.6": (lambda: MaybeRule.overlap_small("tokens", 0.6), lambda a, b: min(len(a), len(b)) > 0 and share(a, b) / min(len(a), len(b)) > 0.6),
+    "overlap >= 0.5": (lambda: MaybeRule.overlap_small("tokens", 0.5, strict=False), lambda a, b: min(len(a), len(b)) > 0 and share(a, b) / min(len(a), len(b)) >= 0.5),
+    "jaccard": (lambda: SureRule.jaccard_at_least("tokens", 0.6), lambda a, b: jac(a, b) >= 0.6),
+    "same set": (lambda: SureRule.same_set("tokens"), lambda a, b: bool(a) and set(a) == set(b)),
 }
 
 
-@pytest.mark.parametrize("thin", [False, True])
 @pytest.mark.parametrize("name", RULES)
-def test_pairs_equal_all_pairs(spark, rows, name, thin):
+def test_pairs_equal_all_pairs(spark, rows, name):
     make, truth = RULES[name]
-    rule = make(thin)
-    if thin and not rule.thin:
-        pytest.skip("the rule has one form")
+    rule = make()
     want = {(a[0], b[0]) for a, b in itertools.combinations(rows, 2) if truth(a[1] or [], b[1] or [])}
     df = table(spark, rows)
     got = [(r.src, r.dst) for r in rule.pairs(df).collect()]
