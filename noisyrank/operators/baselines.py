@@ -24,7 +24,7 @@ def pivot_grouping(pairs: DataFrame, nodes: DataFrame, seed: int = 1) -> DataFra
 
 
 def exact_grouping(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """(record_id, group_id) of most agreement. No best grouping joins two components of positive pairs, so each is solved alone."""
+    """(record_id, group_id, component, exact, integral, objective) of most agreement. No best grouping joins two components of positive pairs, so each is solved alone."""
     return group_components(nodes, pairs, "exact")
 
 
@@ -44,23 +44,21 @@ def heaviest(nodes: DataFrame, grouping: DataFrame, k: int) -> DataFrame:
     return rank_groups(summed_groups(nodes, grouping), k).select("rank", "group_id", "size", "n_members")
 
 
-def _cluster(pairs: DataFrame, nodes: DataFrame, method: str) -> DataFrame:
+def cluster(pairs: DataFrame, nodes: DataFrame, method: str) -> DataFrame:
+    """(record_id, group_id) by 'closure' or a method of group_components."""
     return closure_grouping(pairs, nodes) if method == "closure" else group_components(nodes, pairs, method)
 
 
 def canopy_topk(mentions: DataFrame, maybe: Rule, scorer: PairScorer, k: int, method: str = "closure") -> DataFrame:
     """The necessary rule as a canopy: its pairs are scored and clustered, then the k heaviest are taken."""
     nodes = as_groups(mentions)
-    return heaviest(nodes, _cluster(scorer.of(maybe.pairs(nodes), nodes), nodes, method), k)
-
-
-batch_topk = canopy_topk
+    return heaviest(nodes, cluster(scorer.of(maybe.pairs(nodes), nodes), nodes, method), k)
 
 
 def canopy_merged_topk(mentions: DataFrame, sure: Rule, maybe: Rule, scorer: PairScorer, k: int, method: str = "closure") -> DataFrame:
     """The same after merging by the sufficient rule."""
     nodes, _ = merge_sure(as_groups(mentions), sure)
-    return heaviest(nodes, _cluster(scorer.of(maybe.pairs(nodes), nodes), nodes, method), k)
+    return heaviest(nodes, cluster(scorer.of(maybe.pairs(nodes), nodes), nodes, method), k)
 
 
 def cartesian_topk(mentions: DataFrame, scorer: PairScorer, k: int, method: str = "closure", most_rows: int = 10_000) -> DataFrame:
@@ -69,4 +67,4 @@ def cartesian_topk(mentions: DataFrame, scorer: PairScorer, k: int, method: str
         raise ValueError(f"all pairs of more than {most_rows} rows")
     nodes = as_groups(mentions)
     a, b = nodes.select(F.col("group_id").alias("src")), nodes.select(F.col("group_id").alias("dst"))
-    return heaviest(nodes, _cluster(scorer.of(a.join(b, F.col("src") < F.col("dst")), nodes), nodes, method), k)
+    return heaviest(nodes, cluster(scorer.of(a.join(b, F.col("src") < F.col("dst")), nodes), nodes, method), k)

@@ -2,43 +2,45 @@
 
 from __future__ import annotations
 
-from itertools import combinations
-
 Graph = dict[int, set[int]]
 
 
-def chordal_order(adj: Graph) -> tuple[list[int], Graph]:
-    """Elimination order that adds least fill at each step (ties: degree, id), and the filled graph."""
-    filled = {v: set(n) for v, n in adj.items()}
-    live = {v: set(n) for v, n in adj.items()}
+def _bits(mask: int):
+    while mask:
+        low = mask & -mask
+        yield low.bit_length() - 1
+        mask ^= low
 
-    def cost(v: int) -> tuple[int, int, int]:
-        around = live[v]
-        missing = sum(1 for a, b in combinations(around, 2) if b not in live[a])
-        return missing, len(around), v
 
-    costs = {v: cost(v) for v in live}
+def chordal_order(adj: Graph) -> tuple[list[int], Graph]:
+    """Elimination order that adds least fill at each step (ties: degree, id), and the filled graph. Neighbours are bits of a number."""
+    names = sorted(adj)
+    at = {v: i for i, v in enumerate(names)}
+    live = [sum(1 << at[n] for n in adj[v]) for v in names]
+    filled = list(live)
+
+    def cost(i: int) -> tuple[int, int, int]:
+        around = live[i]
+        missing = sum((around & ~live[a]).bit_count() - 1 for a in _bits(around))  # each lacks itself
+        return missing // 2, around.bit_count(), i
+
+    costs = {i: cost(i) for i in range(len(names))}
     order = []
-    while live:
-        v = min(costs.values())[2]
-        around = live.pop(v)
-        costs.pop(v)
-        stale = set(around)
-        for a, b in combinations(around, 2):
-            if b not in live[a]:
-                live[a].add(b)
-                live[b].add(a)
-                filled[a].add(b)
-                filled[b].add(a)
-                stale |= live[a] & live[b]
-        for a in around:
-            live[a].discard(v)
-        for a in around:
-            stale |= live[a]
-        for a in stale & live.keys():
+    while costs:
+        missing, _, v = min(costs.values())
+        del costs[v]
+        around, stale = live[v], live[v]
+        for a in _bits(around):
+            if missing:
+                new = around & ~live[a] & ~(1 << a)
+                live[a] |= new
+                filled[a] |= new
+                stale |= live[a]
+            live[a] &= ~(1 << v)
+        for a in _bits(stale & ~(1 << v)):
             costs[a] = cost(a)
-        order.append(v)
-    return order, filled
+        order.append(names[v])
+    return order, {v: {names[i] for i in _bits(filled[at[v]])} for v in names}
 
 
 def cover_count(order: list[int], filled: Graph) -> int:
@@ -81,14 +83,33 @@ def exact_cover_number(adj: Graph) -> int:
     return best if vertices else 0
 
 
+#: Vertices of a component up to which it is made chordal; of a larger one, independent vertices are counted.
+CHORDAL_MOST = 100
+
+
+def independent_count(adj: Graph, order) -> int:
+    """Vertices, taken in order, none of which sees another: each needs a clique of its own."""
+    kept: set[int] = set()
+    for v in order:
+        if not adj[v] & kept:
+            kept.add(v)
+    return len(kept)
+
+
 class CoverCounter:
-    """The estimate while vertices arrive. Components are independent, so only the one that a vertex joins is done again."""
+    """The estimate while vertices arrive. Components are independent, so only those that vertices joined are done again.
 
-    def __init__(self) -> None:
+    A component is only looked at when the count could have reached what is asked for, each vertex counting one until
+    then; the count given is at most the cover number at any time.
+    """
+
+    def __init__(self, ask: int = 0) -> None:
+        self.ask = ask
         self.adj: Graph = {}
         self.part: dict[int, int] = {}
-        self.members: dict[int, set[int]] = {}
+        self.members: dict[int, list[int]] = {}
         self.covers: dict[int, int] = {}
+        self.late: dict[int, int] = {}  # vertices of a component that its cover doesn't know yet
         self.total = 0
 
     def add(self, vertex: int, neighbours) -> int:
@@ -96,16 +117,34 @@ class CoverCounter:
         self.adj[vertex] = set(near)
         for n in near:
             self.adj[n].add(vertex)
-        parts = {self.part[n] for n in near}
-        members = {vertex}
-        for p in parts:
-            members |= self.members.pop(p)
+        members, late = [vertex], 1
+        for p in {self.part[n] for n in near}:
+            members += self.members.pop(p)
+            late += self.late.pop(p, 0) + self.covers[p]
             self.total -= self.covers.pop(p)
         for m in members:
             self.part[m] = vertex
-        self.members[vertex] = members
-        # A vertex that sees its whole component, a clique, keeps the cover at one.
-        clique = len(parts) == 1 and len(near) == len(members) - 1 and all(len(self.adj[m] & members) == len(members) - 1 for m in members)
-        self.covers[vertex] = 1 if clique or len(members) == 1 else estimate({m: self.adj[m] & members for m in members})
-        self.total += self.covers[vertex]
+        self.members[vertex], self.covers[vertex] = members, 0
+        if len(members) == 1:
+            self.covers[vertex], late = 1, 0
+            self.total += 1
+        else:
+            self.late[vertex] = late
+        if self.total + sum(self.late.values()) >= self.ask:
+            self._settle()
         return self.total
+
+    def _settle(self) -> None:
+        for p in sorted(self.late, key=lambda p: -self.late[p]):
+            if self.total + sum(self.late.values()) < self.ask:
+                return
+            del self.late[p]
+            self.covers[p] = self._cover(self.members[p])
+            self.total += self.covers[p]
+
+    def _cover(self, members: list[int]) -> int:
+        own = set(members)
+        adj = {m: self.adj[m] & own for m in members}
+        if all(len(n) == len(members) - 1 for n in adj.values()):
+            return 1
+        return estimate(adj) if len(members) <= CHORDAL_MOST else independent_count(adj, sorted(members, key=lambda m: (len(adj[m]), m)))

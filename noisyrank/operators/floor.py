@@ -37,11 +37,11 @@ def prefix_graph(groups: DataFrame, maybe: Rule, m: int) -> tuple[list[tuple[int
 class Scan:
     """Counts certain entities while groups come, heaviest first: 'cover', 'weak', or 'independent' (a set grown in order of weight)."""
 
-    def __init__(self, method: str):
+    def __init__(self, method: str, k: int = 0):
         self.method, self.counts = method, []
         self.seen: set[int] = set()
         self.kept: set[int] = set()
-        self.counter = CoverCounter()
+        self.counter = CoverCounter(k)
 
     def add(self, group: int, peers: set[int]) -> int:
         earlier = peers & self.seen
@@ -62,7 +62,7 @@ class Scan:
 
 def scan(order: list[tuple[int, float]], adj: dict[int, set[int]], k: int, method: str, state: Scan | None = None) -> Floor | None:
     """First prefix on which the count of certain entities reaches k; None if none does. state holds what was scanned before."""
-    state = state or Scan(method)
+    state = state or Scan(method, k)
     for g, size in order[len(state.counts) :]:
         if state.add(g, adj[g]) >= k:
             return Floor(len(state.counts), size, True, tuple(state.counts))
@@ -76,7 +76,7 @@ def find_floor(groups: DataFrame, maybe: Rule, k: int, method: str = "cover", ca
     was counted for a shorter one is carried on. Without success in all groups, or in the first ``cap``, the floor is 0:
     nothing is dropped then, so no answer is lost.
     """
-    m, state = min(max(2 * k, 64), cap), Scan(method)
+    m, state = min(max(2 * k, 64), cap), Scan(method, k)
     while True:
         order, adj = prefix_graph(groups, maybe, m)
         found = scan(order, adj, k, method, state)

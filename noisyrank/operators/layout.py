@@ -14,13 +14,19 @@ def greedy_order(p: np.ndarray, weights: np.ndarray, alpha: float = 0.7, signed:
     n = len(p)
     like = p if signed else np.maximum(p, 0)
     heavy = sorted(range(n), key=lambda i: (-weights[i], i))
-    out, left, pull = [], set(range(n)), np.zeros(n)
-    while left:
-        best = max(left, key=lambda i: (pull[i], weights[i], -i)) if out else heavy[0]
-        if out and pull[best] <= 0 and not signed:
-            best = next(i for i in heavy if i in left)
+    rank = np.empty(n, int)
+    rank[heavy] = np.arange(n)
+    out, placed, pull = [], np.zeros(n, bool), np.zeros(n)
+    while len(out) < n:
+        open_ = np.where(placed, -np.inf, pull)
+        top = open_.max()
+        if not out or (top <= 0 and not signed):
+            best = int(np.argmin(np.where(placed, n, rank)))
+        else:
+            near = np.flatnonzero(open_ == top)
+            best = int(near[np.argmin(rank[near])])
         out.append(best)
-        left.discard(best)
+        placed[best] = True
         pull = alpha * pull + like[best]
     return out
 

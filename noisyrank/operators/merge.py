@@ -52,12 +52,20 @@ def _collapse(named: DataFrame, rep: str) -> DataFrame:
     return named.groupBy("to").agg(*aggs, chosen).select(F.col("to").alias("group_id"), "size", "n_members", "rep")
 
 
+def _key_stars(groups: DataFrame, sure: Rule) -> DataFrame:
+    """(src, dst): each row with the least row of each of its keys; for rules that keys alone decide."""
+    keyed = groups.select("group_id", F.explode(sure.keys(lambda f: F.col("rep").getField(f))).alias("key"))
+    least = keyed.groupBy("key").agg(F.min("group_id").alias("src"))
+    return keyed.join(least, "key").where("src <> group_id").select("src", F.col("group_id").alias("dst")).distinct()
+
+
 def merge_sure(groups: DataFrame, sure: Rule, rep: str = "heaviest", local_union: bool = True, central_by=None, sample: int = 50) -> tuple[DataFrame, DataFrame]:
     """Merged groups, and membership (record_id = old group_id, group_id): the least id names a merged group.
 
     rep: any row represents a group; 'heaviest' and 'any' are decided by the aggregate, 'central' is the row of highest
-    summed ``central_by(left, right)`` to at most ``sample`` rows of its group. A key-only rule is one aggregation by
-    key; other rules link pairs, of which each partition first keeps a spanning part.
+    summed ``central_by(left, right)`` to at most ``sample`` rows of its group. A rule of one deciding key per row is one
+    aggregation; of several deciding keys, stars around the least row of each; other rules link pairs, of which each
+    partition first keeps a spanning part.
     """
     if sure.key_only:
         # Rows without a key stay alone: their own id is their key.
@@ -71,7 +79,7 @@ def merge_sure(groups: DataFrame, sure: Rule, rep: str = "heaviest", local_union
             return merged.drop("key"), membership
         named = marked.join(marked.groupBy("key").agg(F.min("group_id").alias("to")), "key").drop("key")
     else:
-        edges = sure.pairs(groups)
+        edges = _key_stars(groups, sure) if sure.verify is None and not sure.build_keys else sure.pairs(groups)
         if local_union:
             edges = edges.mapInArrow(_spanning_edges, "src long, dst long")
         of = connected_components(edges).select(F.col("node").alias("group_id"), F.col("root").alias("to"))

@@ -105,18 +105,30 @@ def is_rank_answer(groups: DataFrame, k: int) -> bool:
     return all(heads[i]["size"] >= max(later[i:]) for i in range(k))
 
 
-def threshold_done(groups: DataFrame, edges: DataFrame, threshold: float) -> int | None:
-    """The number of ranked groups with which a threshold query is settled, or None.
+def threshold_done(groups: DataFrame, edges: DataFrame, threshold: float) -> bool:
+    """Whether the groups that weigh the threshold or more are the answer of a threshold query.
 
-    The first k groups weigh the threshold or more and are ranked among themselves; every later group has a neighbour
-    among them without which it couldn't get above the threshold, or can't reach it at all. Only groups of that weight
-    come to the driver; an answer of the query holds as many.
+    They must be ranked among themselves, each no lighter than the ceiling of every one after it, and every later group
+    has a neighbour among them without which it couldn't get above the threshold, or can't reach it at all. Nothing is
+    collected: the largest ceiling after each comes from a running maximum over parts of the weight order.
     """
-    heads = sorted(groups.where(F.col("size") >= threshold).select("group_id", "size", "ceiling").collect(), key=lambda r: (-r["size"], r.group_id))
-    k = len(heads)
-    if any(heads[i]["size"] < max(r.ceiling for r in heads[i + 1 :]) for i in range(k - 1)):
-        return None
+    heads = groups.where(F.col("size") >= threshold).select("group_id", "size", "ceiling")
+    if _out_of_order(heads):
+        return False
     later = groups.where((F.col("size") < threshold) & (F.col("ceiling") >= threshold)).select("group_id", "ceiling")
-    a = groups.where(F.col("size") >= threshold).select(F.col("group_id").alias("peer"), F.col("size").alias("ps"))
+    a = heads.select(F.col("group_id").alias("peer"), F.col("size").alias("ps"))
     covered = _both(edges).join(later, "group_id").join(a, "peer").where(F.col("ceiling") - F.col("ps") <= threshold).select("group_id")
-    return None if later.join(covered, "group_id", "left_anti").limit(1).count() else k
+    return not later.join(covered, "group_id", "left_anti").limit(1).count()
+
+
+def _out_of_order(heads: DataFrame, parts: int = 64) -> bool:
+    """Whether some row's ceiling exceeds the weight of a row before it, by weight falling and id."""
+    cuts = heads.stat.approxQuantile("size", [i / parts for i in range(1, parts)], 0.001) if heads.limit(1).count() else []
+    part = F.size(F.filter(F.array(*[F.lit(float(c)) for c in sorted(set(cuts))]), lambda c: c >= F.col("size"))) if cuts else F.lit(0)
+    marked = heads.withColumn("part", part)
+    # Parts stand by weight falling: what comes later has less weight, and the lightest before it is the last part's.
+    lightest = marked.groupBy("part").agg(F.min("size").alias("low"))
+    before = lightest.withColumn("before", F.min("low").over(W.orderBy("part").rowsBetween(W.unboundedPreceding, -1))).select("part", "before")
+    own = F.lag("size").over(W.partitionBy("part").orderBy(F.col("size").desc(), "group_id"))
+    met = marked.join(F.broadcast(before), "part").withColumn("last", F.coalesce(own, "before"))
+    return bool(met.where(F.col("ceiling") > F.col("last")).limit(1).count())

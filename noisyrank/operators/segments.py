@@ -21,81 +21,146 @@ def segment_scores(p: np.ndarray, outside: np.ndarray | None = None, max_width:
     p: scores in order, -inf for pairs that must not meet. outside: negative scores of each item to items elsewhere.
     """
     n = len(p)
+    if not n:
+        return np.zeros((0, 0))
     banned = np.isneginf(p)
     clean = np.where(banned, 0.0, p)
     np.fill_diagonal(clean, 0.0)
     lost = np.minimum(clean, 0).sum(axis=1) + (0 if outside is None else outside)
     run = np.r_[0.0, np.cumsum(lost)]
+    width = np.arange(n)[None, :] - np.arange(n)[:, None] + 1
+    inside = _block_sums(clean)
+    allowed = (width >= 1) & (_block_sums(banned.astype(float)) < 0.5)
+    if max_width is not None:
+        allowed &= width <= max_width
+    if min_cohesion is not None:
+        allowed &= (width == 1) | (inside >= min_cohesion * width * (width - 1))
+    return np.where(allowed, inside - (run[None, 1:] - run[:-1, None]), -np.inf)
+
+
+def _block_sums(m: np.ndarray) -> np.ndarray:
+    """b[i, j]: sum of the square block of places i..j."""
+    n = len(m)
     square = np.zeros((n + 1, n + 1))
-    square[1:, 1:] = clean.cumsum(axis=0).cumsum(axis=1)
-    bad = np.zeros((n + 1, n + 1), np.int64)
-    bad[1:, 1:] = banned.cumsum(axis=0).cumsum(axis=1)
-    s = np.full((n, n), -np.inf)
-    for i in range(n):
-        for j in range(i, n if max_width is None else min(n, i + max_width)):
-            if bad[j + 1, j + 1] - bad[i, j + 1] - bad[j + 1, i] + bad[i, i]:
-                break
-            inside = square[j + 1, j + 1] - square[i, j + 1] - square[j + 1, i] + square[i, i]
-            if min_cohesion is not None and j > i and inside / ((j - i) * (j - i + 1)) < min_cohesion:
-                continue
-            s[i, j] = inside - (run[j + 1] - run[i])
-    return s
+    square[1:, 1:] = m.cumsum(axis=0).cumsum(axis=1)
+    corner = np.diag(square)
+    return corner[None, 1:] + corner[:-1, None] - square[:-1, 1:] - square[1:, :-1].T
 
 
 def _gaps(s: np.ndarray, small: np.ndarray, evidence: str) -> np.ndarray:
     """b[a, e]: evidence of all ways to cut places a..e-1 into small segments ('sum' gives totals and counts)."""
     n = len(s)
     fit = np.where(small, s, -np.inf)
+    if evidence == "sum":
+        return _summed_gaps(fit)
     b = np.full((n + 1, n + 1), -np.inf)
+    b[0, 0] = 0.0
+    for e in range(1, n + 1):
+        at = np.flatnonzero(np.isfinite(fit[:e, e - 1]))
+        if len(at):
+            ways = b[:e, at] + fit[at, e - 1]
+            b[:e, e] = np.logaddexp.reduce(ways, axis=1) if evidence == "gibbs" else ways.max(axis=1)
+        b[e, e] = 0.0
+    return b
+
+
+def _summed_gaps(fit: np.ndarray) -> np.ndarray:
+    n = len(fit)
     total, count = np.zeros((n + 1, n + 1)), np.zeros((n + 1, n + 1))
     for a in range(n + 1):
-        b[a, a], count[a, a] = 0.0, 1.0
+        count[a, a] = 1.0
         for e in range(a + 1, n + 1):
-            last = fit[a:e, e - 1]
-            if evidence == "sum":
-                ok = np.isfinite(last)
-                step = np.where(ok, last, 0.0)
-                total[a, e] = ((total[a, a:e] + step * count[a, a:e]) * ok).sum()
-                count[a, e] = (count[a, a:e] * ok).sum()
-            elif evidence == "gibbs":
-                b[a, e] = np.logaddexp.reduce(b[a, a:e] + last)
-            else:
-                b[a, e] = (b[a, a:e] + last).max()
-    return np.stack([total, count]) if evidence == "sum" else b
+            ok = np.isfinite(fit[a:e, e - 1])
+            step = np.where(ok, fit[a:e, e - 1], 0.0)
+            total[a, e] = ((total[a, a:e] + step * count[a, a:e]) * ok).sum()
+            count[a, e] = (count[a, a:e] * ok).sum()
+    return np.stack([total, count])
+
+
+def _weights(sizes: np.ndarray) -> np.ndarray:
+    run = np.r_[0.0, np.cumsum(sizes)]
+    return np.round(run[None, 1:] - run[:-1, None], 6)  # sums in another order must compare equal
+
+
+def _best_rows(values: np.ndarray, r: int) -> np.ndarray:
+    """Row numbers of the r greatest values of each column."""
+    if len(values) <= r:
+        return np.tile(np.arange(len(values))[:, None], (1, values.shape[1]))
+    return np.argpartition(-values, r - 1, axis=0)[:r]
+
+
+class _Level:
+    """Chains of one length: where each ends, its value, and whether its lightest segment is in the range asked for."""
+
+    def __init__(self, ends=(), values=(), chains=()):
+        self.ends, self.values, self.chains = np.asarray(ends, int), np.asarray(values, float), list(chains)
+
+    def done(self, gap: np.ndarray, r: int) -> list[tuple[float, Chain]]:
+        total = self.values + gap[self.ends, -1]
+        return best_of([(float(total[i]), self.chains[i]) for i in np.flatnonzero(np.isfinite(total))], r)
+
+    def extended(self, gap: np.ndarray, s: np.ndarray, r: int) -> list[tuple[int, float, Chain]]:
+        """The r best chains that end after each place, with one more segment; s is -inf where there is none to take."""
+        n = len(s)
+        if not len(self.ends):
+            return []
+        before = self.values[:, None] + gap[self.ends, :n]
+        rows = _best_rows(before, r)
+        kept = np.take_along_axis(before, rows, axis=0)
+        whole = (kept[:, :, None] + s[None, :, :]).reshape(-1, n)
+        top = _best_rows(whole, r)
+        value = np.take_along_axis(whole, top, axis=0)
+        out = []
+        for q, j in zip(*np.nonzero(np.isfinite(value)), strict=True):
+            place, i = divmod(int(top[q, j]), n)
+            out.append((int(j) + 1, float(value[q, j]), (*self.chains[rows[place, i]], (i, int(j)))))
+        return out
+
+
+def _level(rows: list[tuple[int, float, Chain]], r: int) -> _Level:
+    by_end: dict[int, list[tuple[float, Chain]]] = {}
+    for e, v, c in rows:
+        by_end.setdefault(e, []).append((v, c))
+    flat = [(e, v, c) for e, of in sorted(by_end.items()) for v, c in best_of(of, r)]
+    return _Level(*zip(*flat, strict=True)) if flat else _Level()
+
+
+def chains_between(s: np.ndarray, sizes: np.ndarray, low: float, high: float, k_max: int, r: int, evidence: str = "max", strict: bool = False) -> dict[tuple[int, int], list[tuple[float, Chain]]]:
+    """For each count k and mark the r best (value, big segments).
+
+    Big segments weigh low at least, the rest high at most (less than high if strict). The mark is 1 if some big one
+    weighs no more than high. With low = high the marked chains are exactly the answers whose lightest big segment has
+    that weight, at their best; otherwise values are no less than those of any answer whose lightest one is in between.
+    """
+    weight, there = _weights(sizes), np.isfinite(s)
+    low, high = round(low, 6), round(high, 6)
+    gap = _gaps(s, there & ((weight < high) if strict else (weight <= high)), evidence)
+    big = there & (weight >= low)
+    inside, above = np.where(big & (weight <= high), s, -np.inf), np.where(big & (weight > high), s, -np.inf)
+    levels = [_Level([0], [0.0], [()]), _Level()]
+    out = {}
+    for k in range(k_max + 1):
+        for mark in (0, 1):
+            if done := levels[mark].done(gap, r):
+                out[k, mark] = done
+        if k < k_max:
+            unmarked = levels[0].extended(gap, above, r)
+            marked = levels[0].extended(gap, inside, r) + levels[1].extended(gap, np.where(big, s, -np.inf), r)
+            levels = [_level(unmarked, r), _level(marked, r)]
+    return out
 
 
 def chains_at(s: np.ndarray, sizes: np.ndarray, cut: float, k_max: int, r: int, evidence: str = "max", strict: bool = False) -> dict[int, list[tuple[float, Chain]]]:
     """For each k up to k_max the r best (value, big segments), with big at least the cut (above it if strict) and the rest at most it."""
-    n = len(s)
-    run = np.r_[0.0, np.cumsum(sizes)]
-    weight = np.round(run[None, 1:] - run[:-1, None], 6)  # sums in another order must compare equal
-    cut = round(cut, 6)
-    there = np.isfinite(s)
-    big = there & ((weight > cut) if strict else (weight >= cut))
-    small = there & (weight <= cut)
-    gap = _gaps(s, small, evidence)
     if evidence == "sum":
-        return _summed_chains(s, big, gap, k_max, r)
-    ends: list[list[list[tuple[float, Chain]]]] = [[[] for _ in range(n + 1)] for _ in range(k_max + 1)]
-    ends[0][0] = [(0.0, ())]
+        weight, there = _weights(sizes), np.isfinite(s)
+        cut = round(cut, 6)
+        big = there & ((weight > cut) if strict else (weight >= cut))
+        return _summed_chains(s, big, _gaps(s, there & (weight <= cut), evidence), k_max, r)
     out: dict[int, list[tuple[float, Chain]]] = {}
-    for k in range(k_max + 1):
-        done = []
-        for e in range(n + 1):
-            for value, chain in ends[k][e]:
-                if math.isfinite(gap[e, n]):
-                    done.append((value + gap[e, n], chain))
-                if k == k_max:
-                    continue
-                for i in range(e, n):
-                    if math.isfinite(gap[e, i]):
-                        for j in np.flatnonzero(big[i]).tolist():
-                            ends[k + 1][j + 1].append((value + gap[e, i] + s[i, j], (*chain, (i, j))))
-        if k < k_max:
-            for e in range(n + 1):
-                ends[k + 1][e] = best_of(ends[k + 1][e], r)
-        if done:
-            out[k] = best_of(done, r)
+    for (k, mark), found in chains_between(s, sizes, cut, cut, k_max, r, evidence).items():
+        if not (strict and mark):
+            out[k] = best_of(out.get(k, []) + found, r)
     return out
 
 
@@ -172,7 +237,7 @@ def one_pass_segments(s: np.ndarray, sizes: np.ndarray, k: int, r: int = 1) -> l
 Table = dict[int, list[tuple[float, tuple]]]
 
 
-def combine_tables(a: Table, b: Table, k_max: int, r: int, gibbs: bool = False) -> Table:
+def combine_tables(a: Table, b: Table, k_max: int, r: int) -> Table:
     """Tables of two disjoint parts at one cut as the table of both: all splits of k, r best sums. Associative."""
     out: dict[int, list[tuple[float, tuple]]] = {}
     for i, left in a.items():
@@ -180,3 +245,16 @@ def combine_tables(a: Table, b: Table, k_max: int, r: int, gibbs: bool = False)
             if i + j <= k_max:
                 out.setdefault(i + j, []).extend((x + y, tuple(sorted(c + d))) for x, c in left for y, d in right)
     return {k: best_of(v, r) for k, v in out.items()}
+
+
+Marked = dict[tuple[int, int], list[tuple[float, tuple]]]
+
+
+def combine_marked(a: Marked, b: Marked, k_max: int, r: int) -> Marked:
+    """The same for tables by count and mark: a part's mark is the whole's."""
+    out: Marked = {}
+    for (i, p), left in a.items():
+        for (j, q), right in b.items():
+            if i + j <= k_max:
+                out.setdefault((i + j, p | q), []).extend((x + y, tuple(sorted(c + d))) for x, c in left for y, d in right)
+    return {k: best_of(v, r) for k, v in out.items()}

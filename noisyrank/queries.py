@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -13,8 +15,9 @@ from noisyrank.operators import answers, baselines, ceiling, floor, measures, me
 from noisyrank.operators.components import connected_components
 from noisyrank.operators.joins import as_of, range_pairs
 from noisyrank.operators.rules import Level, check_rules
+from noisyrank.plans.answers import batch_topk, methods_timed, pairs_compared, threshold_rank, topk, topk_answers, topk_rank
 from noisyrank.plans.records import MentionTable, TopKQuery
-from noisyrank.plans.reduction import Reduction, reduce_for_topk
+from noisyrank.plans.reduction import reduce_for_topk
 from noisyrank.plans.scratch import shared_path, stored
 from noisyrank.streaming import feed
 from noisyrank.workloads import rules as R
@@ -366,37 +369,46 @@ def _(spark, sf):
 # --- Reduction and its measures ---------------------------------------------------------------------------------------
 
 
+#: Jobs of so many K run side by side: each is many short jobs.
+AT_ONCE = 4
+
+
 def reduction_stats(mentions: DataFrame, levels, ks=K_LIST, **options) -> DataFrame:
     """The table of n, m, floor and kept per K and level; the first merge is shared by all K."""
     mentions = stored(mentions, "mentions")
     out, step = merge.merge_sure(merge.as_groups(mentions), levels[0].sure)
-    first = (stored(out, "groups"), stored(step, "membership"))
-    frames = [reduce_for_topk(mentions, TopKQuery(k, levels, **options), merged=first).stats_frame() for k in ks]
-    all_ = frames[0]
-    for f in frames[1:]:
-        all_ = all_.unionByName(f)
-    return all_.drop("seconds")
+    first = (stored(out, "groups"), step)
+    with ThreadPoolExecutor(AT_ONCE) as pool:
+        frames = list(pool.map(lambda k: reduce_for_topk(mentions, TopKQuery(k, levels, **options), merged=first).stats_frame(), ks))
+    return reduce(DataFrame.unionByName, frames).drop("seconds")
 
 
-query("reduction_stats_exams")(lambda s, d: reduction_stats(exams(s, d), R.EXAMS, (1, 10, 100)))
-query("reduction_stats_exams_skew")(lambda s, d: reduction_stats(exams(s, d, "exam_skew_rows"), R.EXAMS, (1, 10, 100)))
-query("reduction_stats_authors")(lambda s, d: reduction_stats(authors(s, d), R.AUTHORS, (1, 10, 100)))
-query("reduction_stats_assets")(lambda s, d: reduction_stats(assets(s, d), R.ASSETS, (1, 10, 100)))
+query("reduction_stats_exams")(lambda s, d: reduction_stats(exams(s, d), R.EXAMS))
+query("reduction_stats_exams_skew")(lambda s, d: reduction_stats(exams(s, d, "exam_skew_rows"), R.EXAMS))
+query("reduction_stats_authors")(lambda s, d: reduction_stats(authors(s, d), R.AUTHORS))
+query("reduction_stats_assets")(lambda s, d: reduction_stats(assets(s, d), R.ASSETS))
 
 
 @query("pass_gain")
 def _(spark, sf):
-    mentions = stored(exams(spark, sf, "exam_skew_rows"), "mentions")
-    out, step = merge.merge_sure(merge.as_groups(mentions), R.EXAM_S1)
-    first = (stored(out, "groups"), stored(step, "membership"))
-    rows = [(k, p, reduce_for_topk(mentions, TopKQuery(k, R.EXAMS[:1], passes=p), merged=first, key_first=False).stats[0].kept) for k in (1, 10) for p in (1, 2, 3)]
-    return spark.createDataFrame(rows, "k int, passes int, kept long")
+    out, _ = merge.merge_sure(merge.as_groups(exams(spark, sf, "exam_skew_rows")), R.EXAM_S1)
+    groups = stored(out, "groups")
+    edges = {n: stored(level.maybe.pairs(groups), "edges") for n, level in enumerate(R.EXAMS, 1)}
+
+    def kept(case):
+        rule, k, passes = case
+        m = floor.find_floor(groups, R.EXAMS[rule - 1].maybe, k).M
+        return (rule, k, passes, ceiling.drop_small(ceiling.ceilings_from_edges(groups, edges[rule], m, passes), m).count())
+
+    with ThreadPoolExecutor(AT_ONCE) as pool:
+        rows = list(pool.map(kept, [(rule, k, p) for rule in (1, 2) for k in K_LIST for p in (1, 2, 3)]))
+    return spark.createDataFrame(rows, "rule int, k int, passes int, kept long")
 
 
 @query("ablation_levels_and_rules")
 def _(spark, sf):
     mentions, rows = stored(exams(spark, sf, "exam_skew_rows"), "mentions"), []
-    for name, levels, options in (("both", R.EXAMS, {}), ("one level", R.EXAMS[:1], {}), ("no pruning", R.EXAMS[:1], {"use_maybe": False}), ("weak floor", R.EXAMS[:1], {"floor": "weak"}), ("independent floor", R.EXAMS[:1], {"floor": "independent"})):
+    for name, levels, options in (("both", R.EXAMS, {}), ("one level", R.EXAMS[:1], {}), ("no merging", R.EXAMS[1:], {"use_sure": False}), ("no pruning", R.EXAMS[:1], {"use_maybe": False}), ("weak floor", R.EXAMS[:1], {"floor": "weak"}), ("independent floor", R.EXAMS[:1], {"floor": "independent"})):
         s = reduce_for_topk(mentions, TopKQuery(10, levels, **options)).stats[-1]
         rows.append((name, s.n, s.m, s.floor, s.kept))
     return spark.createDataFrame(rows, "variant string, n long, m long, floor double, kept long")
@@ -411,28 +423,18 @@ def _topk_sql(view_name: str, k: int) -> str:
     return f"SELECT row_number() OVER (ORDER BY w DESC, g) AS rank, w AS size, n AS n_members FROM (SELECT min(record_id) AS g, round(sum(weight), 2) AS w, count(*) AS n FROM {{{view_name}}} GROUP BY entity) ORDER BY w DESC, g LIMIT {k}"
 
 
-def topk(mentions: DataFrame, q: TopKQuery, last: Level) -> tuple[Reduction, DataFrame]:
-    """K groups by one answer: reduce, score what the last necessary rule leaves open, close, take the heaviest."""
-    red = reduce_for_topk(mentions, q)
-    nodes = red.groups.select("group_id", "size", "n_members", "rep")
-    if red.finished:
-        return red, merge.rank_groups(nodes, q.k).select("rank", "group_id", "size", "n_members")
-    pairs = stored(q.scorer.of(last.maybe.pairs(nodes), nodes), "pairs")
-    return red, baselines.heaviest(nodes, baselines.closure_grouping(pairs, nodes), q.k)
-
-
 def _ranked(df: DataFrame) -> DataFrame:
     return df.select(F.col("rank").cast("long").alias("rank"), F.round("size", 2).alias("size"), "n_members")
 
 
 @query("topk_exams", _topk_sql("exam_rows", 10))
 def _(spark, sf):
-    return _ranked(topk(stored(exams(spark, sf), "mentions"), TopKQuery(10, R.EXAMS, scorer=EXAM_SCORER), R.EXAMS[-1])[1])
+    return _ranked(topk(stored(exams(spark, sf), "mentions"), TopKQuery(10, R.EXAMS, scorer=EXAM_SCORER))[1])
 
 
 @query("topk_exams_skew", _topk_sql("exam_skew_rows", 10))
 def _(spark, sf):
-    return _ranked(topk(stored(exams(spark, sf, "exam_skew_rows"), "mentions"), TopKQuery(10, R.EXAMS, scorer=EXAM_SCORER), R.EXAMS[-1])[1])
+    return _ranked(topk(stored(exams(spark, sf, "exam_skew_rows"), "mentions"), TopKQuery(10, R.EXAMS, scorer=EXAM_SCORER))[1])
 
 
 ASSET_SCORER = scoring.BinaryScorer(R.ASSET_FEATURES, "edits <= 1 and address_overlap >= 0.5")
@@ -440,24 +442,26 @@ ASSET_SCORER = scoring.BinaryScorer(R.ASSET_FEATURES, "edits <= 1 and address_ov
 
 @query("topk_assets_skew", _topk_sql("asset_skew_rows", 10))
 def _(spark, sf):
-    return _ranked(topk(stored(assets(spark, sf, "asset_skew_rows"), "mentions"), TopKQuery(10, R.ASSETS, scorer=ASSET_SCORER), R.ASSETS[-1])[1])
+    return _ranked(topk(stored(assets(spark, sf, "asset_skew_rows"), "mentions"), TopKQuery(10, R.ASSETS, scorer=ASSET_SCORER))[1])
 
 
 @query("topk_documents")
 def _(spark, sf):
     scorer = scoring.WeightedScorer({"j": lambda a, b: similarity.jaccard(a("shingles"), b("shingles"))}, {"j": 1.0}, -0.5)
-    return topk(stored(documents(spark, sf), "mentions"), TopKQuery(10, R.DOCUMENTS, scorer=scorer), R.DOCUMENTS[-1])[1]
+    return topk(stored(documents(spark, sf), "mentions"), TopKQuery(10, R.DOCUMENTS, scorer=scorer))[1]
+
+
+SITE_SCORER = scoring.BinaryScorer({"same": lambda a, b: (a("site") == b("site")).cast("double")}, "same = 1")
 
 
 @query("topk_sites", "SELECT row_number() OVER (ORDER BY n DESC, g) AS rank, n::DOUBLE AS size, n AS n_members FROM (SELECT min(record_id) AS g, count(*) AS n FROM {host_mentions} GROUP BY site) ORDER BY n DESC, g LIMIT 5")
 def _(spark, sf):
-    scorer = scoring.BinaryScorer({"same": lambda a, b: (a("site") == b("site")).cast("double")}, "same = 1")
-    return _ranked(topk(stored(sites(spark, sf), "mentions"), TopKQuery(5, R.SITES, scorer=scorer), R.SITES[-1])[1])
+    return _ranked(topk(stored(sites(spark, sf), "mentions"), TopKQuery(5, R.SITES, scorer=SITE_SCORER))[1])
 
 
 @query("topk_exams_urgent", _topk_sql("exam_urgent", 5))
 def _(spark, sf):
-    return _ranked(topk(stored(exams(spark, sf, "exam_urgent"), "mentions"), TopKQuery(5, R.EXAMS, scorer=EXAM_SCORER), R.EXAMS[-1])[1])
+    return _ranked(topk(stored(exams(spark, sf, "exam_urgent"), "mentions"), TopKQuery(5, R.EXAMS, scorer=EXAM_SCORER))[1])
 
 
 # --- Baselines --------------------------------------------------------------------------------------------------------
@@ -568,23 +572,20 @@ for _method in ("greedy", "median", "spectral"):
 for _linkage in ("single", "average", "divisive", "hybrid"):
     query(f"frontier_answers_{_linkage}")(lambda s, d, k=_linkage: answers.frontier_answers(*_shop_pairs(s, d), 1, 2, k))
 query("exact_grouping_shops")(lambda s, d: baselines.exact_grouping(*reversed(_shop_pairs(s, d))))
-query("lp_grouping_shops")(lambda s, d: answers.group_components(*_shop_pairs(s, d), "lp"))
+for _rounding in ("threshold", "pivot"):
+    query("lp_grouping_shops" + ("_pivot" if _rounding == "pivot" else ""))(lambda s, d, x=_rounding: answers.group_components(*_shop_pairs(s, d), "lp", rounding=x))
 
 
 @query("best_answers_exams")
 def _(spark, sf):
     mentions = stored(exams(spark, sf, "exam_skew_rows"), "mentions")
-    red = reduce_for_topk(mentions, TopKQuery(3, R.EXAMS))
-    nodes = red.groups.select("group_id", "size", "n_members", "rep")
-    pairs = stored(EXAM_SCORER.of(R.EXAM_N2.pairs(nodes), nodes), "pairs")
-    got = answers.best_answers(nodes, pairs, 3, 3, red.floor.M, most_cuts=16)
-    return scoring.to_probabilities(got)
+    return scoring.to_probabilities(topk_answers(mentions, TopKQuery(3, R.EXAMS, r=3, scorer=EXAM_SCORER))[1])
 
 
 @query("best_answers_shops_gibbs")
 def _(spark, sf):
     nodes, pairs = _shop_pairs(spark, sf)
-    return answers.best_answers(nodes.select("group_id", "size"), pairs, 2, 3, evidence="gibbs", absent=0.0, most_cuts=8)
+    return answers.best_answers(nodes.select("group_id", "size"), pairs, 2, 3, evidence="gibbs", absent=0.0)
 
 
 # --- Accuracy on small labelled sets ----------------------------------------------------------------------------------
@@ -607,7 +608,7 @@ def small_set(spark, sf, name):
 
 
 def small_accuracy(spark, sf, name):
-    """One row: records, groups and agreement with the exact grouping of segments and of transitive closure."""
+    """One row: how many of a set's components have a proven best grouping, and how well segments and closure agree with it there."""
     rows, mentions, features, maybe = small_set(spark, sf, name)
     nodes = stored(merge.as_groups(mentions), "nodes")
     featured = stored(scoring.pair_features(maybe.pairs(nodes), nodes, features), "features")
@@ -621,15 +622,19 @@ def small_accuracy(spark, sf, name):
         scorer = scoring.WeightedScorer(features, {next(iter(features)): 1.0}, -0.8)
     pairs = stored(scorer.score(featured), "pairs")
     exact = stored(baselines.exact_grouping(pairs, nodes), "exact")
+    parts = exact.groupBy("component").agg(F.first("exact").alias("exact"), F.coalesce(F.first("integral"), F.lit(True)).alias("integral"))
+    n = parts.agg(F.count("*"), F.count_if("exact"), F.count_if("integral")).first()
+    proven = exact.where("exact")
     segs, closed = baselines.segment_grouping(pairs, nodes), baselines.closure_grouping(pairs, nodes)
-    f = [measures.pairwise_f1(g, exact).first().f1 for g in (segs, closed)]
-    return name, nodes.count(), measures.group_count(exact), f[0], f[1]
+    f = [measures.pairwise_f1(g, proven).first().f1 for g in (segs, closed)]
+    best, ours = (scoring.correlation_score(pairs, g).first()[0] for g in (exact, segs))
+    return name, nodes.count(), n[0], n[1], n[2], measures.group_count(exact), f[0], f[1], measures.score_gap(ours, best)
 
 
 @query("small_set_accuracy")
 def _(spark, sf):
     rows = [small_accuracy(spark, sf, n) for n in ("small_authors", "small_shops", "small_addresses", "small_citations")]
-    return spark.createDataFrame(rows, "name string, records long, exact_groups long, f1_segments double, f1_closure double")
+    return spark.createDataFrame(rows, "name string, records long, components long, proven long, integral long, exact_groups long, f1_segments double, f1_closure double, score_gap double")
 
 
 @query("pairwise_f1", """
@@ -658,20 +663,14 @@ def _(spark, sf):
 # --- Rank and threshold queries ---------------------------------------------------------------------------------------
 
 
-def ranked_groups(mentions, levels, floor_at=None, k=1, hops="component"):
-    red = reduce_for_topk(mentions, TopKQuery(k, levels), floor_at=floor_at)
-    groups = stored(red.groups.select("group_id", "size", "n_members", "rep"), "survivors")
-    edges = stored(levels[-1].maybe.pairs(groups), "edges")
-    m = red.floor.M
-    ceiled = stored(ceiling.ceilings_from_edges(groups, edges, m, 2), "ceiled")
-    marked = stored(ranking.resolved_groups(ceiled, edges, m), "resolved")
-    return red, ranking.drop_around_resolved(marked, edges, m, hops), edges, marked
+@query("topk_rank_exams")
+def _(spark, sf):
+    return topk_rank(stored(exams(spark, sf, "exam_skew_rows"), "mentions"), TopKQuery(10, R.EXAMS)).drop("settled")
 
 
-@query("topk_rank_exams")
+@query("topk_rank_exams_next_hop")
 def _(spark, sf):
-    _, kept, _, _ = ranked_groups(stored(exams(spark, sf, "exam_skew_rows"), "mentions"), R.EXAMS, k=10)
-    return ranking.rank_answer(kept, 10)
+    return topk_rank(stored(exams(spark, sf, "exam_skew_rows"), "mentions"), TopKQuery(10, R.EXAMS), hops="1")
 
 
 @query("resolved_groups", _ceil_sql("""
@@ -689,26 +688,21 @@ def _(spark, sf):
     return ranking.resolved_groups(stored(ceiled, "ceiled"), edges, m)
 
 
-def threshold_rank(spark, mentions: DataFrame, levels, scorer, t: float) -> DataFrame:
-    """All groups above a threshold, ranked; where the rank query isn't settled the survivors are scored and grouped."""
-    red, kept, edges, marked = ranked_groups(mentions, levels, floor_at=t)
-    done = ranking.threshold_done(marked, edges, t)
-    if done is not None:
-        found = marked.where(F.col("size") >= t).select("group_id", "size")
-    else:
-        nodes = red.groups.select("group_id", "size", "n_members", "rep")
-        pairs = stored(scorer.of(levels[-1].maybe.pairs(nodes), nodes), "pairs")
-        found = baselines.summed_groups(nodes, baselines.closure_grouping(pairs, nodes)).where(F.col("size") >= t).select("group_id", "size")
-    return found.withColumn("settled", F.lit(done is not None))
-
-
 @query("threshold_rank_exams", "SELECT entity FROM {exam_skew_rows} GROUP BY entity HAVING sum(weight) >= 8000000")
 def _(spark, sf):
     mentions = stored(exams(spark, sf, "exam_skew_rows"), "mentions")
-    found = threshold_rank(spark, mentions, R.EXAMS, EXAM_SCORER, 8_000_000.0)
+    found = threshold_rank(mentions, R.EXAMS, EXAM_SCORER, 8_000_000.0)
     return found.join(view(spark, sf, "exam_skew_rows").select(F.col("record_id").alias("group_id"), "entity"), "group_id").select("entity")
 
 
+@query("threshold_rank_sites", "SELECT count(*)::DOUBLE AS size, count(*) > 12 AS more FROM {host_mentions} GROUP BY site HAVING count(*) >= 12")
+def _(spark, sf):
+    """Sites of at least, and of more than, a number of pages."""
+    mentions = stored(sites(spark, sf), "mentions")
+    at_least, more = (threshold_rank(mentions, R.SITES, SITE_SCORER, 12.0, inclusive) for inclusive in (True, False))
+    return at_least.join(more.select("group_id", F.lit(True).alias("more")), "group_id", "left").select("size", F.coalesce("more", F.lit(False)).alias("more"))
+
+
 # --- Feed -------------------------------------------------------------------------------------------------------------
 
 _KEY = "array_to_string(list_filter(@words(organisation), lambda w: w NOT IN ('inc', 'ltd', 'llc', 'co')), ' ')"
@@ -764,7 +758,7 @@ def _(spark, sf):
     mentions = feed.snapshot_mentions(spark.read.parquet(f"{out}/0"))
     level = Level(R.SureRule.equal("key"), feed.FEED_N)
     scorer = scoring.WeightedScorer({"e": lambda a, b: F.levenshtein(a("key"), b("key"))}, {"e": -1.0}, 0.5)
-    return topk(mentions, TopKQuery(5, [level], scorer=scorer), level)[1]
+    return topk(mentions, TopKQuery(5, [level], scorer=scorer))[1]
 
 
 # --- Operators around the methods -------------------------------------------------------------------------------------
@@ -874,26 +868,39 @@ def _(spark, sf):
 
 @query("method_seconds")
 def _(spark, sf):
-    """Seconds and answer weight of each method on one subset of authors' citations, by K; all pairs only where there are few."""
-    rows = stored(author_subset(spark, sf), "subset")
-    scorer = scoring.BinaryScorer({"edits": R.ASSET_FEATURES["edits"]}, "edits <= 1")
-    out = []
-    for k in (1, 10):
-        q = TopKQuery(k, R.AUTHORS[:1], scorer=scorer)
-        runs = {
-            "reduction": lambda q=q: topk(rows, q, R.AUTHORS[0])[1].collect(),
-            "canopy and merge": lambda k=k: baselines.canopy_merged_topk(rows, R.AUTHOR_S1, R.AUTHOR_N1, scorer, k).collect(),
-            "canopy": lambda k=k: baselines.canopy_topk(rows, R.AUTHOR_N1, scorer, k).collect(),
-        }
-        if rows.count() <= 3000:
-            runs["all pairs"] = lambda k=k: baselines.cartesian_topk(rows, scorer, k).collect()
-        for name, run in runs.items():
-            seconds, got = measures.timed(run)
+    """Seconds and answer weight of each method, by K, on all exam papers (60,000 at the 0.01 size); ratio: its seconds over the reduction's."""
+    rows = stored(exams(spark, sf, "exam_skew_rows"), "mentions")
+    timed = spark.createDataFrame(methods_timed(rows, TopKQuery(1, R.EXAMS, scorer=EXAM_SCORER), K_LIST), "method string, k int, seconds double, weight double")
+    ours = timed.where("method = 'reduction'").select("k", F.col("seconds").alias("ours"))
+    return timed.join(ours, "k").select("method", "k", "seconds", "weight", (F.col("seconds") / F.col("ours")).alias("ratio"))
+
+
+@query("method_seconds_all_pairs")
+def _(spark, sf):
+    """All pairs against the canopy, on a set that is small by itself; the weights of the answers are the same."""
+    rows, out = stored(shops(spark, sf).withColumn("rep", F.struct(F.col("rep.name"), text.grams(F.col("rep.name"), 3).alias("grams"))), "mentions"), []
+    for k in K_LIST:
+        for name, run in (("all pairs", lambda k=k: baselines.cartesian_topk(rows, SHOP_SCORER, k)), ("canopy", lambda k=k: baselines.canopy_topk(rows, R.MaybeRule.overlap_small("grams", 0.4), SHOP_SCORER, k))):
+            seconds, got = measures.timed(lambda run=run: run().collect())
             out.append((name, k, seconds, sum(r["size"] for r in got)))
     return spark.createDataFrame(out, "method string, k int, seconds double, weight double")
 
 
-def author_subset(spark, sf, share: int = 4096):
-    """Mentions of citations of the smallest hashes, about 2,500 rows at the 0.01 size."""
-    keep = F.conv(F.substring(F.md5(F.concat(F.lit("t"), F.floor(F.col("record_id") / 1_000_000_000).cast("string"))), 1, 4), 16, 10).cast("long") < share
-    return authors(spark, sf).where(keep)
+@query("pairs_compared")
+def _(spark, sf):
+    """Pairs that a scorer sees without reduction, after merging, and after the reduction for one answer group."""
+    got = pairs_compared(stored(exams(spark, sf, "exam_skew_rows"), "mentions"), TopKQuery(1, R.EXAMS))
+    return spark.createDataFrame([tuple(got.values())], "all_records long, merged long, reduced long")
+
+
+@query("batch_topk_exams", _topk_sql("exam_rows", 10))
+def _(spark, sf):
+    return _ranked(batch_topk(stored(exams(spark, sf), "mentions"), TopKQuery(10, R.EXAMS, scorer=EXAM_SCORER)))
+
+
+@query("answer_overlap_exams", "SELECT 10 AS k, 1.0::DOUBLE AS overlap")
+def _(spark, sf):
+    rows = stored(view(spark, sf, "exam_skew_rows").select("record_id", "entity", "weight"), "truth")
+    red, answer = topk(stored(exams(spark, sf, "exam_skew_rows"), "mentions"), TopKQuery(10, R.EXAMS, scorer=EXAM_SCORER))
+    got = measures.answer_overlap(answer, red.membership(), rows.select("record_id", "entity"), rows.select("record_id", "weight"), 10)
+    return spark.createDataFrame([(10, got)], "k int, overlap double")

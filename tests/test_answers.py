@@ -113,6 +113,22 @@ def test_exact_grouping_and_lp(problem):
         assert abs(sum(group_score(p, set(g)) for g in lp["groups"]) - 2 * lp["objective"]) < 1e-6  # pairs seen from both ends
 
 
+def test_programme_and_branches_on_larger_sets():
+    rng = np.random.default_rng(7)
+    for n, most in ((10, 12), (14, 120), (30, 120)):
+        of = rng.integers(0, n // 3, n)
+        p = np.where(of[:, None] == of[None, :], 1.0, -1.0) * rng.random((n, n)) + rng.normal(scale=0.5, size=(n, n))
+        p = np.triu(p, 1) + np.triu(p, 1).T
+        lp, got = exact.lp_grouping(p), exact.exact_grouping(p, most)
+        assert lp["solved"] and got["exact"]
+        base = np.minimum(p, 0)[np.triu_indices(n, 1)].sum()
+        mine = exact.inside_score(p, got["groups"])
+        assert mine - base <= lp["objective"] + 1e-6 and mine >= exact.inside_score(p, exact.contract(p)) - 1e-9
+        if n <= 14:
+            assert abs(mine - exact.best_partition(p)[0]) < 1e-9
+    assert not exact.lp_grouping(p, most=20)["solved"] and not exact.exact_grouping(p, most=20)["exact"]
+
+
 @settings(max_examples=30, deadline=None)
 @given(problems(6), st.sampled_from(["single", "average", "divisive", "hybrid"]), st.integers(1, 3))
 def test_frontiers_are_segments_of_the_tree_order(problem, linkage, k):

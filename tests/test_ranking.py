@@ -38,5 +38,15 @@ def test_drop_around_resolved_and_checks(spark):
     for hops in ("component", "1"):
         assert {r.group_id for r in R.drop_around_resolved(df, ed, 10.0, hops).collect()} == {1, 2, 3}
     assert R.is_rank_answer(df, 1) and not R.is_rank_answer(df, 2)
-    assert R.threshold_done(df, ed, 12.0) == 1 and R.threshold_done(df, ed, 11.0) is None
-    assert R.threshold_done(df, ed, 6.0) == 2
+    assert R.threshold_done(df, ed, 12.0) and not R.threshold_done(df, ed, 11.0)
+    assert R.threshold_done(df, ed, 6.0)
+
+
+def test_order_of_heads_equals_brute_force(spark):
+    rng = random.Random(9)
+    for _ in range(6):
+        heads = [(i, float(rng.randint(1, 30))) for i in range(rng.randint(1, 12))]
+        groups = [(i, s, s + rng.choice([0, 0, 0, 0, 2])) for i, s in heads]
+        line = sorted(groups, key=lambda g: (-g[1], g[0]))
+        want = any(line[i][1] < max(g[2] for g in line[i + 1 :]) for i in range(len(line) - 1))
+        assert R._out_of_order(spark.createDataFrame(groups, "group_id long, size double, ceiling double"), 4) == want
