@@ -63,3 +63,11 @@ def with_rarity(df: DataFrame, id_col: str, tokens: str, out: str) -> DataFrame:
     rows = seen.groupBy("token").agg(F.count("*").alias("df"))
     listed = seen.join(rows, "token").groupBy(id_col).agg(F.transform(F.array_sort(F.collect_list(F.struct("df", "token"))), lambda t: t["token"]).alias(out))
     return df.join(listed, id_col, "left").withColumn(out, F.coalesce(out, F.expr("cast(array() as array<string>)")))
+
+
+def with_own_idf(rows: DataFrame, id_col: str, words_col: str, idf: DataFrame) -> DataFrame:
+    """rows with idf, a map of their own words' weights, and max_idf: pairs are then compared without the whole vocabulary."""
+    own = rows.select(id_col, F.explode(F.array_distinct(words_col)).alias("word")).join(idf.select("word", "idf"), "word")
+    maps = own.groupBy(id_col).agg(F.map_from_entries(F.collect_list(F.struct("word", "idf"))).alias("idf"))
+    top = F.lit(idf.agg(F.max("idf")).first()[0])
+    return rows.join(maps, id_col, "left").withColumn("max_idf", top.cast("double"))

@@ -15,7 +15,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from noisyrank.functions.similarity import common_fraction, jaccard, overlap, overlap_small, weighted_cosine
+from noisyrank.functions.similarity import common_fraction, jaccard, overlap, overlap_small
 
 Get = Callable[[str], Column]
 
@@ -132,10 +132,15 @@ class MaybeRule(Rule):
         return MaybeRule(name or f"overlap_{tokens}", some, verify, lambda g: F.transform(g(tokens), lambda w: block(g, w)), lambda g: F.size(g(tokens)), need=need)
 
     @staticmethod
-    def tfidf(tokens: str, idf: dict[str, float], t: float, name: str | None = None) -> MaybeRule:
-        """TF-IDF cosine of at least t over a bounded map of word weights."""
-        weights = F.create_map(*[x for w, v in idf.items() for x in (F.lit(w), F.lit(float(v)))])
-        return MaybeRule(name or f"tfidf_{tokens}", lambda g: g(tokens), lambda a, b: weighted_cosine(a(tokens), b(tokens), weights) >= t)
+    def tfidf(tokens: str, weights: str, t: float, name: str | None = None) -> MaybeRule:
+        """TF-IDF cosine of at least t; weights is a field with a map of the row's own tokens."""
+
+        def cosine(a: Get, b: Get) -> Column:
+            square = lambda words, idf: F.aggregate(words, F.lit(0.0), lambda s, w: s + F.pow(F.try_element_at(idf, w), 2))
+            size = F.sqrt(square(F.array_distinct(a(tokens)), a(weights))) * F.sqrt(square(F.array_distinct(b(tokens)), b(weights)))
+            return F.when(size > 0, square(F.array_intersect(a(tokens), b(tokens)), a(weights)) / size).otherwise(0.0)
+
+        return MaybeRule(name or f"tfidf_{tokens}", lambda g: F.array_distinct(g(tokens)), lambda a, b: cosine(a, b) >= t)
 
 
 class SureRule(Rule):

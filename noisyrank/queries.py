@@ -43,7 +43,7 @@ def view(spark: SparkSession, sf: str, name: str) -> DataFrame:
 
 
 EXAM_FIELDS = ("name", "class", "school", "birth_date", "grams", "initial_set")
-AUTHOR_FIELDS = ("name", "words", "initials", "initial_set", "grams", "last", "coauthors", "least_idf", "long_words")
+AUTHOR_FIELDS = ("name", "words", "initials", "initial_set", "grams", "last", "coauthors", "rare_words")
 ASSET_FIELDS = ("name", "pin", "initials", "name_words", "address_words", "all_words", "grams")
 
 
@@ -142,8 +142,12 @@ def _(spark, sf):
     return view(spark, sf, "name_pairs").select("name_a", "name_b", F.round(similarity.jaro_winkler(F.col("name_a"), F.col("name_b")), 6).alias("likeness"))
 
 
-def _idf_map(spark, sf):
-    return view(spark, sf, "author_idf").agg(F.map_from_entries(F.collect_list(F.struct("word", "idf"))).alias("idf"), F.max("idf").alias("max_idf"))
+def _weighed_names(spark, sf):
+    """name_pairs with each side's own IDF map."""
+    names = view(spark, sf, "author_names").select("name", "words")
+    own = stored(text.with_own_idf(names, "name", "words", view(spark, sf, "author_idf")).select("name", "idf", "max_idf"), "own_idf")
+    a, b = own.toDF("name_a", "idf_a", "max_idf"), own.select(F.col("name").alias("name_b"), F.col("idf").alias("idf_b"))
+    return view(spark, sf, "name_pairs").join(a, "name_a").join(b, "name_b").withColumn("idf", F.map_concat("idf_a", F.map_filter("idf_b", lambda w, _: ~F.map_contains_key("idf_a", w))))
 
 
 _WEIGHED = """
@@ -156,7 +160,7 @@ wc AS (SELECT name_a, name_b, sum(idf * idf) AS n, max(idf) AS top FROM (SELECT
 
 @query("pair_tfidf", _WEIGHED + "SELECT name_a, name_b, round(wc.n / (sqrt(wa.n) * sqrt(wb.n)), 6) AS likeness FROM wa JOIN wb USING (name_a, name_b) JOIN wc USING (name_a, name_b)")
 def _(spark, sf):
-    met = view(spark, sf, "name_pairs").crossJoin(F.broadcast(_idf_map(spark, sf)))
+    met = _weighed_names(spark, sf)
     return met.select("name_a", "name_b", F.round(similarity.weighted_cosine(F.array_distinct("words_a"), F.array_distinct("words_b"), F.col("idf")), 6).alias("likeness"))
 
 
@@ -164,7 +168,7 @@ def _(spark, sf):
 SELECT name_a, name_b, round(least(1.0, wc.top / (SELECT max(idf) FROM {author_idf})), 6) AS likeness FROM wc
 """)
 def _(spark, sf):
-    met = view(spark, sf, "name_pairs").crossJoin(F.broadcast(_idf_map(spark, sf)))
+    met = _weighed_names(spark, sf)
     return met.select("name_a", "name_b", F.round(similarity.name_similarity(F.col("name_a"), F.col("name_b"), F.col("words_a"), F.col("words_b"), F.col("idf"), F.col("max_idf")), 6).alias("likeness"))
 
 
@@ -261,7 +265,7 @@ def _(spark, sf):
 
 @query("merge_authors_rare", f"""
 SELECT min(record_id) AS group_id, round(sum(weight), 2) AS size, count(*) AS n_members
-FROM (SELECT *, CASE WHEN least_idf >= {R.RARE} AND long_words >= 2 THEN array_to_string(list_sort(words), ' ') ELSE concat('#', record_id::VARCHAR) END AS k FROM {{author_rare}}) GROUP BY k
+FROM (SELECT *, CASE WHEN len(rare_words) >= 2 THEN concat(initials, ' ', rare_words[1], ' ', rare_words[2]) ELSE concat('#', record_id::VARCHAR) END AS k FROM {{author_rare}}) GROUP BY k
 """)
 def _(spark, sf):
     groups, _ = merge.merge_sure(merge.as_groups(authors(spark, sf)), R.AUTHOR_S1)
@@ -464,6 +468,40 @@ def _(spark, sf):
     return _ranked(topk(stored(exams(spark, sf, "exam_urgent"), "mentions"), TopKQuery(5, R.EXAMS, scorer=EXAM_SCORER))[1])
 
 
+def authors_in_full(spark, sf):
+    """Mentions of authors with all fields of the final scorer."""
+    rows = text.with_own_idf(view(spark, sf, "author_rare"), "record_id", "words", view(spark, sf, "author_idf"))
+    rows = rows.withColumn("coauthor_words", F.array_distinct(F.flatten(F.transform("coauthors", lambda c: F.split(c, " ")))))
+    return MentionTable(rows, "record_id", "weight", (*AUTHOR_FIELDS, "idf", "max_idf", "coauthor_words")).mentions()
+
+
+def author_scorer(mentions: DataFrame, truth: DataFrame, most: int = 20_000) -> scoring.LogisticScorer:
+    """Log-odds learned from at most ``most`` pairs of distinct names under the first necessary rule, of half of the entities."""
+    named = mentions.join(scoring.split_by_group(truth), "record_id").where("train")
+    one = named.groupBy(F.col("rep.name").alias("name")).agg(F.min("record_id").alias("group_id"), F.min_by("rep", "record_id").alias("rep"), F.min_by("entity", "record_id").alias("entity"))
+    names = stored(one, "names")
+    pairs = R.AUTHOR_N1.pairs(names).orderBy(F.xxhash64("src", "dst")).limit(most)
+    featured = scoring.pair_features(pairs, names, R.AUTHOR_FINAL_FEATURES)
+    of = names.select("group_id", "entity")
+    labelled = featured.join(of.toDF("a", "ea"), "a").join(of.toDF("b", "eb"), "b").withColumn("label", (F.col("ea") == F.col("eb")).cast("double"))
+    return scoring.LogisticScorer.fit(R.AUTHOR_FINAL_FEATURES, stored(labelled, "labelled"))
+
+
+def _author_query(spark, sf, k, r):
+    mentions = stored(authors_in_full(spark, sf), "mentions")
+    return mentions, TopKQuery(k, R.AUTHORS, r=r, scorer=author_scorer(mentions, view(spark, sf, "author_rows").select("record_id", "entity")))
+
+
+@query("topk_authors")
+def _(spark, sf):
+    return _ranked(topk(*_author_query(spark, sf, 10, 1))[1])
+
+
+@query("best_answers_authors")
+def _(spark, sf):
+    return scoring.to_probabilities(topk_answers(*_author_query(spark, sf, 3, 3))[1])
+
+
 # --- Baselines --------------------------------------------------------------------------------------------------------
 
 
@@ -753,9 +791,14 @@ def _(spark, sf):
     """The events as a stream: running weights in update mode, and the reduction on the last snapshot."""
     stream = feed.named_feed(feed.read_feed(spark, f"{sf}/events.parquet"), view(spark, sf, "name_dictionary"))
     state = stream.groupBy(feed.sure_key(F.col("organisation")).alias("key")).agg(F.sum("weight").alias("weight"))
-    out = shared_path(spark, "snapshot")
-    feed.run_available(state, lambda df, n: df.write.mode("overwrite").parquet(f"{out}/{n}"), shared_path(spark, "feed"), "complete")
-    mentions = feed.snapshot_mentions(spark.read.parquet(f"{out}/0"))
+    out, last = shared_path(spark, "snapshot"), []
+
+    def write(df, n):
+        df.write.mode("overwrite").parquet(f"{out}/{n}")
+        last[:] = [n]
+
+    feed.run_available(state, write, shared_path(spark, "feed"), "complete")
+    mentions = feed.snapshot_mentions(spark.read.parquet(f"{out}/{last[0]}"))
     level = Level(R.SureRule.equal("key"), feed.FEED_N)
     scorer = scoring.WeightedScorer({"e": lambda a, b: F.levenshtein(a("key"), b("key"))}, {"e": -1.0}, 0.5)
     return topk(mentions, TopKQuery(5, [level], scorer=scorer))[1]
@@ -832,9 +875,8 @@ d AS (SELECT a.id AS src, b.id AS dst, sum(a.idf * b.idf) AS dot FROM w a JOIN w
 SELECT src, dst FROM d JOIN n x ON x.id = src JOIN n y ON y.id = dst WHERE dot / (x.norm * y.norm) >= 0.7
 """)
 def _(spark, sf):
-    # The dictionary of name words is bounded by the view (two words of at most 1,098 each, and initials).
-    idf = {r.word: r.idf for r in view(spark, sf, "author_idf").select("word", "idf").limit(20_000).collect()}
-    return R.MaybeRule.tfidf("words", idf, 0.7).pairs(author_names(spark, sf))
+    rows = text.with_own_idf(view(spark, sf, "author_names").select("id", "words"), "id", "words", view(spark, sf, "author_idf"))
+    return R.MaybeRule.tfidf("words", "idf", 0.7).pairs(stored(rows.select(F.col("id").alias("group_id"), F.struct("words", "idf").alias("rep")), "names"))
 
 
 @query("svm_scores_shops")

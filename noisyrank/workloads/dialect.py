@@ -29,6 +29,7 @@ MACROS = {
     "size": ("size({0})", "len({0})"),
     "shared": ("size(array_intersect({0}, {1}))", "len(list_intersect({0}, {1}))"),
     "collect": ("collect_list({0})", "list({0})"),
+    "gather": ("array_sort(collect_list({0}))", "list_sort(list_filter(list({0}), lambda x: x IS NOT NULL))"),
     "noself": ("array_sort(array_distinct(filter({0}, x -> x <> {1})))", "list_sort(list_distinct(list_filter({0}, lambda x: x <> {1})))"),
     "unnest": ("explode({0})", "unnest({0})"),
     "plus_days": ("date_add(DATE '{0}', cast({1} as int))", "(DATE '{0}' + cast({1} as integer))"),

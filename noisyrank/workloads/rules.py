@@ -4,13 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from noisyrank.functions.similarity import common_fraction, jaccard, overlap, overlap_small
+from noisyrank.functions.similarity import coauthor_similarity, common_fraction, jaccard, jaro_winkler, name_similarity, overlap, overlap_small
 from noisyrank.operators.rules import Level, MaybeRule, SureRule
 
-#: Least IDF (base 2) of a name's words for two such names with equal initials to be one author.
-RARE = 3.0
-
-
 def _none():
     return F.expr("cast(array() as array<string>)")
 
@@ -26,12 +22,14 @@ EXAM_N1 = MaybeRule("exam_n1", lambda g: F.transform(g("initial_set"), lambda i:
 EXAM_N2 = MaybeRule.overlap_small("grams", 0.5, strict=False, equal=("class", "school"), name="exam_n2")
 EXAMS = [Level(EXAM_S1, EXAM_N1), Level(EXAM_S2, EXAM_N2)]
 
-# Authors: name, words, initials, initial_set, grams, last, coauthors, least_idf, long_words.
-AUTHOR_S1 = SureRule(
-    "author_s1",
-    lambda g: F.when((g("least_idf") >= RARE) & (g("long_words") >= 2), F.array(F.array_join(F.array_sort(g("words")), " "))).otherwise(_none()),
-    key_only=True,
-)
+# Authors: name, words, initials, initial_set, grams, last, coauthors, rare_words.
+def _rare_pairs(g):
+    """Initials with each two of the rare words: equal initials and two rare words in common are a shared key."""
+    rare = g("rare_words")
+    return F.flatten(F.transform(rare, lambda w, i: F.transform(F.slice(rare, i + F.lit(2), F.greatest(F.size(rare), F.lit(1))), lambda v: F.concat_ws("\x01", g("initials"), w, v))))
+
+
+AUTHOR_S1 = SureRule("author_s1", _rare_pairs)
 AUTHOR_S2 = SureRule(
     "author_s2",
     lambda g: F.when(g("last").isNotNull(), F.array(F.concat_ws("\x01", g("initials"), g("last")))).otherwise(_none()),
@@ -63,6 +61,10 @@ SITE_S1 = SureRule.equal("site", "title", name="site_s1")
 SITE_N1 = MaybeRule("site_n1", lambda g: F.array(g("site")))
 SITES = [Level(SITE_S1, SITE_N1)]
 
+def _own_name_similarity(a, b):
+    return name_similarity(a("name"), b("name"), a("words"), b("words"), a("idf"), a("max_idf"))
+
+
 def _squashed_edits(a, b):
     return F.levenshtein(F.replace(a("name"), F.lit(" "), F.lit("")), F.replace(b("name"), F.lit(" "), F.lit("")))
 
@@ -80,6 +82,18 @@ AUTHOR_FEATURES = {
     "same_initials": lambda a, b: (a("initials") == b("initials")).cast("double"),
     "edit": lambda a, b: 1 - F.levenshtein(a("name"), b("name")) / F.greatest(F.char_length(a("name")), F.char_length(b("name")), F.lit(1)),
 }
+#: For the final scorer: idf (a map of the row's own words), max_idf and coauthor_words too.
+AUTHOR_FINAL_FEATURES = {
+    "gram_jaccard": lambda a, b: jaccard(a("grams"), b("grams")),
+    "gram_overlap": lambda a, b: overlap(a("grams"), b("grams")),
+    "initial_jaccard": lambda a, b: jaccard(a("initial_set"), b("initial_set")),
+    "initial_overlap": lambda a, b: overlap(a("initial_set"), b("initial_set")),
+    "coauthor_jaccard": lambda a, b: jaccard(a("coauthors"), b("coauthors")),
+    "coauthor_overlap": lambda a, b: overlap(a("coauthors"), b("coauthors")),
+    "jaro_winkler": lambda a, b: jaro_winkler(a("name"), b("name")),
+    "name": lambda a, b: _own_name_similarity(a, b),
+    "coauthor_names": lambda a, b: coauthor_similarity(_own_name_similarity(a, b), a("coauthor_words"), b("coauthor_words")),
+}
 ASSET_FEATURES = {
     "edits": _squashed_edits,
     "name_overlap": lambda a, b: overlap_small(a("name_words"), b("name_words")),

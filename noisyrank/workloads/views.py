@@ -10,6 +10,8 @@ from noisyrank.workloads.dialect import Views
 #: Views that many others read are written once per session and table folder.
 V = Views(kept=("name_dictionary",))
 
+#: Least IDF (base 2) of a name's words for two such names to be one author if their initials are equal.
+RARE = 3.0
 #: Words kept in the dictionary at most, those of the smallest md5.
 DICTIONARY_WORDS = 1 << 20
 
@@ -50,12 +52,12 @@ V.add("author_idf", """
 SELECT word, count(*) AS df, @log2(@double(max(n)) / count(*)) AS idf
 FROM (SELECT DISTINCT record_id, @unnest(words) AS word FROM {author_rows}) CROSS JOIN (SELECT count(*) AS n FROM {author_rows}) GROUP BY word
 """)
-#: author_rows with the least IDF of the name's words, and of their number that are longer than a letter.
-V.add("author_rare", """
-SELECT r.record_id, r.weight, r.entity, r.name, r.words, r.initials, r.initial_set, r.grams, r.last, r.coauthors, x.least_idf, x.long_words
-FROM {author_rows} r JOIN (
-  SELECT record_id, min(idf) AS least_idf, sum(CASE WHEN length(w.word) > 1 THEN 1 ELSE 0 END) AS long_words
-  FROM (SELECT DISTINCT record_id, @unnest(words) AS word FROM {author_rows}) w JOIN {author_idf} i ON w.word = i.word GROUP BY record_id
+#: author_rows with the name's rare words, longer than a letter.
+V.add("author_rare", f"""
+SELECT r.record_id, r.weight, r.entity, r.name, r.words, r.initials, r.initial_set, r.grams, r.last, r.coauthors, x.rare_words
+FROM {{author_rows}} r JOIN (
+  SELECT record_id, @gather(CASE WHEN length(w.word) > 1 AND idf >= {RARE} THEN w.word END) AS rare_words
+  FROM (SELECT DISTINCT record_id, @unnest(words) AS word FROM {{author_rows}}) w JOIN {{author_idf}} i ON w.word = i.word GROUP BY record_id
 ) x ON r.record_id = x.record_id
 """)
 
