@@ -92,14 +92,14 @@ def _pivot(p: np.ndarray, rng) -> list[list[int]]:
 
 
 def _best_segmentation(p: np.ndarray, sizes: np.ndarray, alpha: float = 0.7) -> list[list[int]]:
-    """The one best cut of the greedy order into segments."""
+    """The one best cut of the greedy order into segments; of equal ones the one with shorter segments, so that nothing joins for no score."""
     order = layout.greedy_order(np.where(np.isneginf(p), 0, p), sizes, alpha)
     s = segments.segment_scores(p[np.ix_(order, order)])
     n = len(order)
     best, back = np.r_[0.0, np.full(n, -np.inf)], [0] * (n + 1)
     for e in range(1, n + 1):
-        for i in range(e):
-            if best[i] + s[i, e - 1] > best[e] + 1e-12:
+        for i in range(e - 1, -1, -1):
+            if best[i] + s[i, e - 1] > best[e] + 1e-9:
                 best[e], back[e] = best[i] + s[i, e - 1], i
     out, e = [], n
     while e:

@@ -84,7 +84,7 @@ def exact_cover_number(adj: Graph) -> int:
 
 
 #: Vertices of a component up to which it is made chordal; of a larger one, independent vertices are counted.
-CHORDAL_MOST = 100
+CHORDAL_MOST = 48
 
 
 def independent_count(adj: Graph, order) -> int:

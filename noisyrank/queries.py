@@ -399,9 +399,11 @@ def _(spark, sf):
     groups = stored(out, "groups")
     edges = {n: stored(level.maybe.pairs(groups), "edges") for n, level in enumerate(R.EXAMS, 1)}
 
+    floors = {(rule, k): floor.find_floor(groups, R.EXAMS[rule - 1].maybe, k).M for rule in (1, 2) for k in K_LIST}
+
     def kept(case):
         rule, k, passes = case
-        m = floor.find_floor(groups, R.EXAMS[rule - 1].maybe, k).M
+        m = floors[rule, k]
         return (rule, k, passes, ceiling.drop_small(ceiling.ceilings_from_edges(groups, edges[rule], m, passes), m).count())
 
     with ThreadPoolExecutor(AT_ONCE) as pool:
