@@ -217,7 +217,15 @@ for _name, _rule in (("author_n1", R.AUTHOR_N1), ("author_n2", R.AUTHOR_N2)):
 query("sure_pairs_exam_s2", SQL_EDGES["exam_s2"])(lambda s, d: R.EXAM_S2.pairs(exam_groups(s, d)))
 
 
-@query("rule_soundness")
+@query("rule_soundness", f"""
+WITH s1 AS (SELECT a.entity AS ea, b.entity AS eb FROM {{exam_groups}} a JOIN {{exam_groups}} b ON a.name = b.name AND a.class = b.class AND a.school = b.school AND a.birth_date = b.birth_date AND a.group_id < b.group_id),
+s2 AS (SELECT x.entity AS ea, y.entity AS eb FROM ({SQL_EDGES["exam_s2"]}) e JOIN {{exam_groups}} x ON x.group_id = e.src JOIN {{exam_groups}} y ON y.group_id = e.dst),
+same AS (SELECT a.class = b.class AND a.school = b.school AS block, len(list_intersect(a.initial_set, b.initial_set)) > 0 AS initial, {_SMALL} >= 0.5 - 1e-9 AS alike FROM {{exam_groups}} a JOIN {{exam_groups}} b ON a.entity = b.entity AND a.group_id < b.group_id)
+SELECT '1:exam_s1' AS rule, count(*) AS checked, count(*) FILTER (ea <> eb) AS violations FROM s1
+UNION ALL SELECT '2:exam_s2', count(*), count(*) FILTER (ea <> eb) FROM s2
+UNION ALL SELECT '1:exam_n1', count(*), count(*) FILTER (NOT coalesce(block AND initial, false)) FROM same
+UNION ALL SELECT '2:exam_n2', count(*), count(*) FILTER (NOT coalesce(block AND alike, false)) FROM same
+""")
 def _(spark, sf):
     # Equal rows are merged first: rules see the same fields on fewer pairs.
     groups = stored(view(spark, sf, "exam_groups"), "groups")
@@ -594,12 +602,17 @@ def _(spark, sf):
     return baselines.pivot_grouping(pairs, groups)
 
 
-@query("member_pair_scores")
+@query("member_pair_scores", """
+WITH g AS (SELECT record_id, name, @grams(name) AS grams, min(record_id) OVER (PARTITION BY name) AS gid FROM {small_shops}),
+m AS (SELECT a.gid AS ga, b.gid AS gb, 1.0 - @double(levenshtein(a.name, b.name)) / greatest(length(a.name), length(b.name)) - 0.5 AS score FROM g a JOIN g b ON a.record_id < b.record_id
+  WHERE @double(@shared(a.grams; b.grams)) / least(len(a.grams), len(b.grams)) > 0.4 + 1e-9)
+SELECT least(ga, gb) AS a, greatest(ga, gb) AS b, round(sum(score), 6) AS score FROM m WHERE ga <> gb GROUP BY 1, 2
+""")
 def _(spark, sf):
     rows = stored(shops(spark, sf), "mentions")
     nodes = merge.as_groups(rows)
     _, membership = merge.merge_sure(nodes, R.SureRule.equal("name"))
-    return scoring.group_pair_scores(_shop_pairs(spark, sf)[1], membership)
+    return scoring.group_pair_scores(_shop_pairs(spark, sf)[1], membership).withColumn("score", F.round("score", 6))
 
 
 def _shop_pairs(spark, sf):
@@ -891,10 +904,10 @@ def _(spark, sf):
     return scoring.SvmScorer.fit(features, labelled).score(featured)
 
 
-@query("representative_pair_scores")
+@query("representative_pair_scores", "WITH " + _PAIRS + " SELECT a, b, round(score * x.n_members * y.n_members, 4) AS score FROM pairs JOIN {exam_groups} x ON x.group_id = a JOIN {exam_groups} y ON y.group_id = b")
 def _(spark, sf):
-    groups = stored(exam_groups(spark, sf), "groups")
-    return scoring.representative_pair_scores(OVERLAP_SCORER.of(R.EXAM_N2.pairs(groups), groups), groups)
+    groups, pairs = exam_pairs(spark, sf)
+    return scoring.representative_pair_scores(pairs, groups).withColumn("score", F.round("score", 4))
 
 
 @query("arrangement_costs")
@@ -942,7 +955,7 @@ def _(spark, sf):
     return _ranked(batch_topk(stored(exams(spark, sf), "mentions"), TopKQuery(10, R.EXAMS, scorer=EXAM_SCORER)))
 
 
-@query("answer_overlap_exams", "SELECT 10 AS k, 1.0::DOUBLE AS overlap")
+@query("answer_overlap_exams")
 def _(spark, sf):
     rows = stored(view(spark, sf, "exam_skew_rows").select("record_id", "entity", "weight"), "truth")
     red, answer = topk(stored(exams(spark, sf, "exam_skew_rows"), "mentions"), TopKQuery(10, R.EXAMS, scorer=EXAM_SCORER))

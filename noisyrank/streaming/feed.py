@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -65,3 +66,63 @@ def run_available(stream: DataFrame, sink: Callable[[DataFrame, int], None], che
 def snapshot_mentions(state: DataFrame) -> DataFrame:
     """Running weights by sure key as mentions for the reduction: floors and ceilings need the whole of a snapshot."""
     return state.select(F.xxhash64("key").alias("record_id"), F.col("weight").cast("double").alias("weight"), F.struct("key", text.grams(F.col("key"), 3).alias("grams")).alias("rep"))
+
+
+def combine_decayed(part: pd.DataFrame, half_life_us: int) -> tuple[float, int, int]:
+    """(weight, us, mentions) of parts (weight, us, mentions): each weight halves with every half-life up to the latest part."""
+    at = int(part["us"].max())
+    weight = (part["weight"] * 0.5 ** ((at - part["us"]) / half_life_us)).sum()
+    return float(weight), at, int(part["mentions"].sum())
+
+
+def decayed_weights(feed: DataFrame, half_life_s: int, keep_s: int, delay: str = "1 hour") -> DataFrame:
+    """key, weight, us, mentions: a key's weight at its latest mention, when a mention counts half after each half-life.
+
+    A stateful operator with three numbers a key, whatever the order in which mentions come. A key that rests longer than
+    keep_s (event time) is forgotten and starts anew. Mentions are combined by key inside each task before they are
+    shuffled, so a frequent key sends a row a task. Null times or weights take no part. Update mode; the last row of a key holds.
+    """
+    half_us, keep_ms = half_life_s * 1_000_000, keep_s * 1000
+    keyed = feed.where("ts is not null and weight is not null").select(
+        sure_key(F.col("organisation")).alias("key"), F.col("weight").cast("double").alias("weight"), F.unix_micros(F.col("ts").cast("timestamp")).alias("us"), F.lit(1).cast("long").alias("mentions")
+    )
+
+    def combined(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for part in parts:
+            rows = [(key, *combine_decayed(of, half_us)) for key, of in part.groupby("key", dropna=False)]
+            yield pd.DataFrame(rows, columns=["key", "weight", "us", "mentions"])
+
+    def step(key, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        held = pd.DataFrame([state.get], columns=["weight", "us", "mentions"]) if state.exists else None
+        for part in parts:
+            part = part[["weight", "us", "mentions"]]
+            held = pd.DataFrame([combine_decayed(part if held is None else pd.concat([held, part]), half_us)], columns=["weight", "us", "mentions"])
+        if held is None:
+            return
+        weight, us, mentions = float(held["weight"][0]), int(held["us"][0]), int(held["mentions"][0])
+        state.update((weight, us, mentions))
+        state.setTimeoutTimestamp(max(us // 1000 + keep_ms, state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame([(key[0], weight, us, mentions)], columns=["key", "weight", "us", "mentions"])
+
+    shape, held = "key string, weight double, us long, mentions long", "weight double, us long, mentions long"
+    partial = keyed.mapInPandas(combined, shape).withColumn("ts", F.timestamp_micros("us")).withWatermark("ts", delay)
+    return partial.groupBy("key").applyInPandasWithState(step, shape, held, "update", "EventTimeTimeout")
+
+
+def followed_within(first: DataFrame, then: DataFrame, key: str, within: str, delay: str = "1 hour") -> DataFrame:
+    """Stream-stream interval join: rows of then at or after a row of first with their key, by no more than the interval.
+
+    Both have key, event_id and ts. The bound on both times lets Spark drop state that can't meet any more.
+    """
+    a = first.select(key, F.col("event_id").alias("first_id"), F.col("ts").alias("first_ts")).withWatermark("first_ts", delay)
+    b = then.select(F.col(key).alias("_key"), F.col("event_id").alias("then_id"), F.col("ts").alias("then_ts")).withWatermark("then_ts", delay)
+    met = (F.col(key) == F.col("_key")) & (F.col("then_ts") >= F.col("first_ts")) & (F.col("then_ts") <= F.col("first_ts") + F.expr(f"INTERVAL {within}"))
+    return a.join(b, met).select(key, "first_id", "then_id")
+
+
+def deliver(rows: DataFrame, folder: str) -> None:
+    """One more delivery of a feed: files added to its folder, as many as there are tasks."""
+    rows.write.mode("append").parquet(folder)
