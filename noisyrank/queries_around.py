@@ -126,7 +126,7 @@ def _(spark, sf):
     """Distinct users and median value by sketches: within a tenth of the exact count, and of rank within a hundredth of the middle."""
     e = spark.read.parquet(f"{sf}/events.parquet").select("event_type", "user_id", "value")
     sketched = e.groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("about"), F.percentile_approx("value", 0.5, 1000).alias("middle"))
-    exact = e.join(F.broadcast(sketched), "event_type").groupBy("event_type", "about").agg(
+    exact = e.join(sketched, "event_type").groupBy("event_type", "about").agg(
         F.count_distinct("user_id").alias("users"), F.avg((F.col("value") < F.col("middle")).cast("double")).alias("below"), F.avg((F.col("value") > F.col("middle")).cast("double")).alias("above")
     )
     return exact.select("event_type", "users", (F.abs(F.col("about") - F.col("users")) <= 0.1 * F.col("users")).alias("users_close"), (F.greatest("below", "above") <= 0.51).alias("median_close"))

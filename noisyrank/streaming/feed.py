@@ -79,8 +79,8 @@ def decayed_weights(feed: DataFrame, half_life_s: int, keep_s: int, delay: str =
     """key, weight, us, mentions: a key's weight at its latest mention, when a mention counts half after each half-life.
 
     A stateful operator with three numbers a key, whatever the order in which mentions come. A key that rests longer than
-    keep_s (event time) is forgotten and starts anew. Mentions are combined by key inside each task before they are
-    shuffled, so a frequent key sends a row a task. Null times or weights take no part. Update mode; the last row of a key holds.
+    keep_s (event time) is forgotten and starts anew. Mentions are combined by key inside each Arrow batch before they are
+    shuffled, so a frequent key sends a row a batch. Null times or weights take no part. Update mode; the last row of a key holds.
     """
     half_us, keep_ms = half_life_s * 1_000_000, keep_s * 1000
     keyed = feed.where("ts is not null and weight is not null").select(
