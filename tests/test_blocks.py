@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from noisyrank import queries as Q
 from noisyrank.operators import blocks, ceiling
+from noisyrank.operators.components import connected_components
 from noisyrank.operators.rules import MaybeRule, share_of_smaller
 from noisyrank.workloads import rules as R
 
@@ -77,3 +78,28 @@ def test_students_of_like_names_stay_apart(spark):
     linked = {(r.a, r.b) for r in Q.EXAM_SCORER.of_rule(rule, df).where(F.col("score") > 0).collect()}
     assert linked == {(1, 2), (1, 3), (2, 3), (1, 4), (2, 4)}
     assert R.EXAM_N1.block and R.EXAM_N2.block and R.EXAM_S2.block
+
+
+@pytest.mark.parametrize("tile", [2048, 7])
+def test_links_of_blocks_span_what_pairs_reach(spark, monkeypatch, tile):
+    monkeypatch.setattr(blocks, "TILE", tile)
+    rng = random.Random(4)
+    rows, df = rows_of(spark, 90, rng)
+    rule = MaybeRule.overlap_small("tokens", 0.75, strict=False, equal=("class", "school"))
+    least = {r[0]: r[0] for r in rows}
+    for _ in rows:
+        for a in rows:
+            for b in rows:
+                x, y = a[2][4] or [], b[2][4] or []
+                if a[2][0] == b[2][0] and x and y and len(set(x) & set(y)) / min(len(x), len(y)) >= 0.75:
+                    least[a[0]] = min(least[a[0]], least[b[0]])
+    dealt = blocks._by_block(blocks._dealt(df, rule.block, "group_id", None, [])).toArrow()
+    parts = [dealt.sort_by("block").combine_chunks().to_batches()[0]]
+    here = [tuple(p.values()) for out in blocks._links(rule.block.holds)(parts) for p in out.to_pylist()]
+    assert sorted(here) == sorted((v, k) for k, v in least.items() if v != k)
+
+    def none(*_, **__):
+        raise AssertionError("pairs were made")
+
+    monkeypatch.setattr("noisyrank.operators.rules.block_pairs", none)
+    assert {(r.node, r.root) for r in connected_components(rule.links(df)).collect()} == {(k, v) for k, v in least.items() if list(least.values()).count(v) > 1}
