@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from noisyrank import queries as Q
-from noisyrank.operators import blocks, ceiling
+from noisyrank.operators import baselines, blocks, ceiling
 from noisyrank.operators.components import connected_components
 from noisyrank.operators.rules import MaybeRule, share_of_smaller
 from noisyrank.workloads import rules as R
@@ -103,3 +103,9 @@ def test_links_of_blocks_span_what_pairs_reach(spark, monkeypatch, tile):
 
     monkeypatch.setattr("noisyrank.operators.rules.block_pairs", none)
     assert {(r.node, r.root) for r in connected_components(rule.links(df)).collect()} == {(k, v) for k, v in least.items() if list(least.values()).count(v) > 1}
+
+
+def test_closure_by_block_is_that_of_the_scored_pairs(spark, sf):
+    groups, pairs = Q.exam_pairs(spark, sf)
+    want = {tuple(r) for r in baselines.closure_grouping(pairs, groups).collect()}
+    assert {tuple(r) for r in Q.exam_closure(groups).collect()} == want and len({g for _, g in want}) < len(want)
