@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from noisyrank import queries as Q
-from noisyrank.operators import baselines, blocks, ceiling
+from noisyrank.operators import baselines, blocks, ceiling, scoring
 from noisyrank.operators.components import connected_components
 from noisyrank.operators.rules import MaybeRule, share_of_smaller
 from noisyrank.workloads import rules as R
@@ -109,3 +109,11 @@ def test_closure_by_block_is_that_of_the_scored_pairs(spark, sf):
     groups, pairs = Q.exam_pairs(spark, sf)
     want = {tuple(r) for r in baselines.closure_grouping(pairs, groups).collect()}
     assert {tuple(r) for r in Q.exam_closure(groups).collect()} == want and len({g for _, g in want}) < len(want)
+
+
+def test_agreement_by_block_is_that_of_the_scored_pairs(spark, sf):
+    groups, pairs = Q.exam_pairs(spark, sf)
+    # A grouping that parts rows of equal tokens, and joins others.
+    for grouping in (Q.exam_closure(groups), groups.select(F.col("group_id").alias("record_id"), (F.col("group_id") % 3).alias("group_id"))):
+        got = scoring.correlation_score_by_block(R.EXAM_N2, groups, grouping, Q.OVERLAP_SCORER, "gram_overlap", 6).first()[0]
+        assert got == pytest.approx(scoring.correlation_score(pairs, grouping).first()[0], abs=1e-6) and got > 0
