@@ -114,3 +114,34 @@ def test_stream_takes_each_event_once_and_drops_late_ones(spark, sf, tmp_path):
     feed.run_available(feed.once(stream), lambda df, n: out.extend(r.event_id for r in df.collect()), shared_path(spark, "once"), "append")
     assert sorted(out) == [1, 2, 3, 5] or sorted(out) == [1, 2, 3, 4, 5]  # 4 is late once the third file's watermark is known
     assert len(set(out)) == len(out)
+
+
+def test_prefix_graphs_are_arrays_and_one_at_a_time(spark, sf, monkeypatch):
+    import threading
+    import time
+    from concurrent.futures import ThreadPoolExecutor
+
+    from noisyrank.operators import floor
+
+    groups = stored(Q.exam_groups(spark, sf), "groups")
+    order, adj = floor.prefix_graph(groups, R.EXAM_N1, 300)
+    near = {tuple(r) for r in R.EXAM_N1.pairs(groups).collect()}
+    place = {g: i for i, (g, _) in enumerate(order)}
+    assert all(adj[g] == {p for p in place if place[p] < i and (min(g, p), max(g, p)) in near} for g, i in place.items())
+    assert adj.peers.nbytes == 8 * sum((a in place) and (b in place) for a, b in near) > 0
+    inside, most, plain, gate = [], [], floor.scan, threading.Lock()
+
+    def scan(*args):
+        with gate:
+            inside.append(1)
+            most.append(len(inside))
+        time.sleep(0.2)
+        out = plain(*args)
+        with gate:
+            inside.pop()
+        return out
+
+    monkeypatch.setattr(floor, "scan", scan)
+    with ThreadPoolExecutor(4) as pool:
+        list(pool.map(lambda k: floor.find_floor(groups, R.EXAM_N1, k), (1, 5, 10, 50)))
+    assert max(most) == 1
