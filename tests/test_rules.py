@@ -1,9 +1,11 @@
 import itertools
 import random
+from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
 
+from noisyrank.functions import text
 from noisyrank.operators.rules import Level, MaybeRule, SureRule, check_rules
 
 
@@ -53,3 +55,23 @@ def test_rule_check_counts_violations(spark):
     truth = spark.createDataFrame([(1, 1), (2, 1), (3, 1), (4, 2)], "record_id long, entity long")
     got = {r.rule: (r.checked, r.violations) for r in check_rules([Level(SureRule.same_set("tokens"), MaybeRule.shares_word("tokens"))], rows, truth).collect()}
     assert got == {"1:same_tokens": (3, 2), "1:shares_1_tokens": (3, 2)}
+
+
+def test_tokens_of_one_row_alone_can_be_left_out(spark):
+    rng = random.Random(7)
+    texts = [(i, " ".join(rng.choice(["ab", "c", "de"]) for _ in range(rng.randint(0, 14)))) for i in range(40)]
+    texts += [(90, "x y z q w e r t u"), (91, "x y z q w e r t u o"), (92, ""), (93, "c"), (94, "de c"), (95, "c de")]
+    runs = {i: {tuple(t.split()[j : j + 3]) for j in range(max(1, len(t.split()) - 2))} for i, t in texts}
+    df = spark.createDataFrame(texts, "id long, t string").select("id", text.words(F.col("t")).alias("words"))
+    whole = text.shingles(df, "words", 3, "s")
+    assert {r.id: len(set(r.s)) for r in whole.collect()} == {i: len(s) for i, s in runs.items()}
+    counts = Counter(s for own in runs.values() for s in own)
+    shared = text.shared_tokens(whole, "id", "s", "s")
+    assert {r.id: len(set(r.s)) for r in shared.collect()} == {i: n for i, own in runs.items() if (n := sum(counts[s] > 1 for s in own))}
+    rows = whole.select("id", F.size("s").alias("n")).join(shared, "id", "left").select(F.col("id").alias("group_id"), F.struct("n", F.coalesce("s", F.expr("cast(array() as array<bigint>)")).alias("s")).alias("rep"))
+    for rule, truth in (
+        (MaybeRule.overlap_small("s", 0.3, strict=False, whole="n"), lambda a, b: share(a, b) / min(len(a), len(b)) >= 0.3),
+        (SureRule.jaccard_at_least("s", 0.6, whole="n"), lambda a, b: jac(a, b) >= 0.6),
+    ):
+        want = {(a, b) for a, b in itertools.combinations(sorted(runs), 2) if truth(runs[a], runs[b])}
+        assert {(r.src, r.dst) for r in rule.pairs(rows).collect()} == want
