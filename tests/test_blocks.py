@@ -1,10 +1,12 @@
 import random
 
+import numpy as np
 import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 from noisyrank import queries as Q
+from noisyrank.functions import similarity
 from noisyrank.operators import baselines, blocks, ceiling, scoring
 from noisyrank.operators.components import connected_components
 from noisyrank.operators.rules import MaybeRule, share_of_smaller
@@ -117,3 +119,18 @@ def test_agreement_by_block_is_that_of_the_scored_pairs(spark, sf):
     for grouping in (Q.exam_closure(groups), groups.select(F.col("group_id").alias("record_id"), (F.col("group_id") % 3).alias("group_id"))):
         got = scoring.correlation_score_by_block(R.EXAM_N2, groups, grouping, Q.OVERLAP_SCORER, "gram_overlap", 6).first()[0]
         assert got == pytest.approx(scoring.correlation_score(pairs, grouping).first()[0], abs=1e-6) and got > 0
+
+
+def test_cosine_pairs_equal_the_column_function(spark):
+    rng = np.random.default_rng(5)
+    rows = [(i, int(i % 3), [float(x) for x in np.float32(rng.normal(size=6))]) for i in range(90)]
+    rows += [(100, 0, rows[0][2]), (101, 0, [0.0] * 6), (102, 0, None), (103, None, rows[0][2]), (104, 0, [1.0, None, 0.0, 0.0, 0.0, 0.0]), (105, 0, [1.0, 2.0]), (106, 0, [2.0, 4.0]), (107, 0, []), (108, 1, [float("nan")] * 6), (109, 1, [float("inf")] * 6)]
+    e = spark.createDataFrame(rows, "id long, label int, v array<float>")
+    a, b = e.select(F.col("id").alias("a"), F.col("v").alias("va"), "label"), e.select(F.col("id").alias("b"), F.col("v").alias("vb"), "label")
+    met = a.join(b, "label").where("a < b").withColumn("likeness", similarity.cosine(F.col("va"), F.col("vb"))).where("likeness >= 0.3")
+    want = {(r.a, r.b): repr(r.likeness) for r in met.collect()}
+    made = blocks.cosine_pairs(e, "label", "id", "v", 0.3)
+    got = [(r.a, r.b, repr(r.likeness)) for r in made.collect()]
+    assert {(a, b): x for a, b, x in got} == want and len(got) == len(want) > 100
+    # No join: vectors go through one exchange.
+    assert "Join" not in made._jdf.queryExecution().executedPlan().toString()
