@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from noisyrank.functions import text
 from noisyrank.operators.rules import Level, MaybeRule, SureRule, check_rules
+from noisyrank.workloads.rules import CITATION_PREMERGE
 
 
 def table(spark, rows):
@@ -75,3 +76,19 @@ def test_tokens_of_one_row_alone_can_be_left_out(spark):
     ):
         want = {(a, b) for a, b in itertools.combinations(sorted(runs), 2) if truth(runs[a], runs[b])}
         assert {(r.src, r.dst) for r in rule.pairs(rows).collect()} == want
+
+
+def test_citation_keys_lose_no_pair(spark):
+    rng, words = random.Random(3), [f"w{i}" for i in range(60)]
+    rows = []
+    for size in (1, 2, 9, 10, 11, 12, 19, 20, 21, 22, 31):
+        base = rng.sample(words, size)
+        rows += [base, list(base), base[1:], base[2:], [*base, "more"], [*base[1:], "other"], [*base[2:], "other", "more"]]
+    rows = [(i, r) for i, r in enumerate([*rows, [], []])]
+    want = {(i, j) for (i, a), (j, b) in itertools.combinations(rows, 2) if a and b and share(a, b) / max(len(a), len(b)) > 0.9 + 1e-9}
+    df = spark.createDataFrame(rows, "group_id long, all_words array<string>").select("group_id", F.struct("all_words").alias("rep"))
+    got = [(r.src, r.dst) for r in CITATION_PREMERGE.pairs(df).collect()]
+    assert set(got) == want and len(got) == len(want)
+    # Sets of up to ten words only meet equal ones.
+    small = df.where(F.size("rep.all_words") < 10).select(F.size(CITATION_PREMERGE.keys(lambda f: F.col("rep").getField(f))).alias("n"))
+    assert small.agg(F.max("n")).first()[0] == 1
