@@ -134,3 +134,35 @@ def test_cosine_pairs_equal_the_column_function(spark):
     assert {(a, b): x for a, b, x in got} == want and len(got) == len(want) > 100
     # No join: vectors go through one exchange.
     assert "Join" not in made._jdf.queryExecution().executedPlan().toString()
+
+
+def test_small_blocks_are_taken_together_and_lose_nothing(monkeypatch):
+    rng = random.Random(5)
+    seen, sides = [], blocks._sides
+    monkeypatch.setattr(blocks, "_sides", lambda part: seen.append(part.num_rows) or sides(part))
+    rows = [(f"b{i // 3:04d}" if i < 900 else f"c{i}", i, sorted(rng.sample("abcdefghij", rng.randint(1, 5)))) for i in range(1800)]
+    names, ids, tokens = zip(*rows, strict=True)
+    batch = pa.RecordBatch.from_arrays([pa.array(names), pa.array(ids), pa.array(tokens), pa.array([False] * 1800), pa.array([True] * 1800)], names=["block", "id", "tokens", "asks", "own"])
+    parts = [batch.slice(i, 250) for i in range(0, 1800, 250)]
+    holds = share_of_smaller(0.5)
+    like = lambda a, b: a[0] == b[0] and len(set(a[2]) & set(b[2])) / min(len(a[2]), len(b[2])) >= 0.5
+    got = [tuple(p.values()) for out in blocks._pairs(holds, [])(parts) for p in out.to_pylist()]
+    assert len(got) == len(set(got)) and set(got) == {(a[1], b[1]) for i in range(0, 900, 3) for a in rows[i : i + 3] for b in rows[i : i + 3] if a[1] < b[1] and like(a, b)}
+    assert sum(seen) == 900 and len(seen) < 30  # 300 blocks of three rows; rows that are alone in theirs are passed over
+
+
+def test_rules_by_name_are_the_rules_and_equal_rows_meet_first(spark, sf):
+    merged, rows = Q.skewed_exams_merged(spark, sf)
+    old, step = Q.merge.merge_sure(Q.merge.as_groups(Q.exams(spark, sf, "exam_skew_rows")), R.EXAM_S1)
+    of = lambda df: {(r.group_id, round(r["size"], 2), r.n_members, r.name) for r in df.select("group_id", "size", "n_members", "rep.name").collect()}
+    assert of(merged[0]) == of(old) and rows.agg(F.sum("n")).first()[0] == step.count()
+    groups = merged[0].select("group_id", F.col("size").alias("weight"), "rep").cache()
+    for a, b in ((x, y) for m, n in zip(R.EXAMS, R.EXAMS_BY_NAME, strict=True) for x, y in ((m.sure, n.sure), (m.maybe, n.maybe)) if x.block):
+        assert {tuple(r) for r in a.pairs(old).collect()} == {tuple(r) for r in b.pairs(groups).collect()}
+
+
+def test_parts_with_a_null_field_stay_alone(spark):
+    rows = spark.createDataFrame([(4, 1.0, "a", "x", 1), (2, 2.0, "a", "x", 1), (3, 4.0, "a", "x", 2), (7, 1.0, None, "x", 1), (5, 1.0, None, "x", 1)], "record_id long, weight double, name string, class string, entity long")
+    parts = Q.merge.equal_parts(rows, ("name", "class"), ("entity",))
+    assert {(r.record_id, r.group_id, r.entity, r.weight, r.n) for r in parts.collect()} == {(2, 2, 1, 3.0, 2), (3, 2, 2, 4.0, 1), (5, 5, 1, 1.0, 1), (7, 7, 1, 1.0, 1)}
+    assert {(r.group_id, r["size"], r.n_members) for r in Q.merge.merge_parts(parts, ("name", "class")).collect()} == {(2, 7.0, 3), (5, 1.0, 1), (7, 1.0, 1)}
