@@ -245,3 +245,36 @@ def test_best_answers_in_spark_equal_the_kernel(spark):
     assert sum(r.probability for r in probabilities) == pytest.approx(1)
     top = answers.frontier_answers(nodes, pairs, 1).collect()
     assert {json.loads(r.answer)[0][0] for r in top} <= set(range(8))
+
+
+def test_gaps_pass_over_segments_that_their_splits_serve_as_well(monkeypatch):
+    """Gaps of more places than a part equal those of all splits, and parts are passed over."""
+    rng = np.random.default_rng(4)
+    monkeypatch.setattr(segments, "PART", 5)
+    for n, ban in ((1, 0.0), (23, 0.0), (23, 0.2)):
+        p = rng.integers(-9, 5, (n, n)).astype(float)
+        p = p + p.T
+        p[np.triu(rng.random((n, n)) < ban, 1)] = -np.inf
+        p = np.where(np.isneginf(p.T), -np.inf, p)
+        np.fill_diagonal(p, 0.0)
+        s = segments.segment_scores(p)
+        small = np.isfinite(s) & (rng.random((n, n)) < 0.9)
+        fit, want = np.where(small, s, -np.inf), np.full((n + 1, n + 1), -np.inf)
+        for a in range(n + 1):
+            want[a, a] = 0.0
+            for e in range(a + 1, n + 1):
+                want[a, e] = max(want[a, i] + fit[i, e - 1] for i in range(a, e))
+        assert (segments._best_gaps(fit) == want).all() and (segments._gaps(s, small, "max") == want).all()
+
+
+def test_ranges_of_cuts_are_dealt_to_tasks(spark, monkeypatch):
+    nodes = spark.createDataFrame([(i, float(1 + i % 7)) for i in range(24)], "group_id long, size double")
+    rng = np.random.default_rng(6)
+    pairs = spark.createDataFrame([(i, j, float(rng.integers(-3, 4))) for i in range(24) for j in range(i + 1, 24) if i // 12 == j // 12], "a long, b long, score double")
+    seen = []
+    of = answers.per_component
+    monkeypatch.setattr(answers, "per_component", lambda *a, shares=1: seen.append(shares) or of(*a, shares=shares))
+    got = answers.best_answers(nodes, pairs, 2, 3).collect()
+    assert max(seen) == answers.SHARES
+    monkeypatch.setattr(answers, "SHARES", 1)
+    assert got == answers.best_answers(nodes, pairs, 2, 3).collect() and {r.answer_rank for r in got} == {1, 2, 3}

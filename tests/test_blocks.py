@@ -157,6 +157,11 @@ def test_rules_by_name_are_the_rules_and_equal_rows_meet_first(spark, sf):
     of = lambda df: {(r.group_id, round(r["size"], 2), r.n_members, r.name) for r in df.select("group_id", "size", "n_members", "rep.name").collect()}
     assert of(merged[0]) == of(old) and rows.agg(F.sum("n")).first()[0] == step.count()
     groups = merged[0].select("group_id", F.col("size").alias("weight"), "rep").cache()
+    held = merged[0].select("group_id", "size", "rep").cache()
+    for m, n in zip(R.EXAMS, R.EXAMS_BY_NAME, strict=True):
+        for passes in (1, 2):
+            one, two = ({r.group_id: r.ceiling for r in ceiling.ceilings(g, x.maybe, 4e6, passes).collect()} for g, x in ((old, m), (held, n)))
+            assert one.keys() == two.keys() and all(two[g] == pytest.approx(c) for g, c in one.items())
     for a, b in ((x, y) for m, n in zip(R.EXAMS, R.EXAMS_BY_NAME, strict=True) for x, y in ((m.sure, n.sure), (m.maybe, n.maybe)) if x.block):
         assert {tuple(r) for r in a.pairs(old).collect()} == {tuple(r) for r in b.pairs(groups).collect()}
 
