@@ -10,6 +10,7 @@ from noisyrank.functions import similarity
 from noisyrank.operators import baselines, blocks, ceiling, scoring
 from noisyrank.operators.components import connected_components
 from noisyrank.operators.rules import MaybeRule, share_of_smaller
+from noisyrank.plans import scratch
 from noisyrank.workloads import rules as R
 
 SCHEMA = "group_id long, size double, rep struct<class:string, school:string, name:string, birth_date:string, tokens:array<string>>"
@@ -171,3 +172,21 @@ def test_parts_with_a_null_field_stay_alone(spark):
     parts = Q.merge.equal_parts(rows, ("name", "class"), ("entity",))
     assert {(r.record_id, r.group_id, r.entity, r.weight, r.n) for r in parts.collect()} == {(2, 2, 1, 3.0, 2), (3, 2, 2, 4.0, 1), (5, 5, 1, 1.0, 1), (7, 7, 1, 1.0, 1)}
     assert {(r.group_id, r["size"], r.n_members) for r in Q.merge.merge_parts(parts, ("name", "class")).collect()} == {(2, 7.0, 3), (5, 1.0, 1), (7, 1.0, 1)}
+
+
+@pytest.mark.parametrize("name", ["answer_overlap_exams", "ablation_levels_and_rules"])
+def test_skewed_exams_store_neither_mentions_nor_tokens(spark, sf, monkeypatch, name):
+    tags, init = [], scratch.Stored.__init__
+    monkeypatch.setattr(scratch.Stored, "__init__", lambda self, df, tag, by=None: tags.append((tag, "array" in df.schema.simpleString())) or init(self, df, tag, by))
+    rows = Q.QUERIES[name](spark, sf).collect()
+    assert {t for t, wide in tags if wide} == set() and "mentions" not in {t for t, _ in tags} and len(rows) == (1 if name.startswith("answer") else 6)
+    assert name != "answer_overlap_exams" or rows[0].overlap == 1.0
+
+
+def test_classes_carry_every_link_of_the_first_exam_rule(spark, sf):
+    links = {}
+    for r in R.EXAM_N1.pairs(Q.exam_groups(spark, sf)).collect():
+        links[r.src], links[r.dst] = links.get(r.src, 0) + 1, links.get(r.dst, 0) + 1
+    got = Q.QUERIES["maybe_pairs_exam_n1"](spark, sf).collect()
+    assert got[0].asDict().keys() == {"group_id", "class_id", "n_links"} and len(got) == len({r.group_id for r in got})
+    assert {r.group_id: r.n_links for r in got if r.n_links} == links
