@@ -190,3 +190,23 @@ def test_classes_carry_every_link_of_the_first_exam_rule(spark, sf):
     got = Q.QUERIES["maybe_pairs_exam_n1"](spark, sf).collect()
     assert got[0].asDict().keys() == {"group_id", "class_id", "n_links"} and len(got) == len({r.group_id for r in got})
     assert {r.group_id: r.n_links for r in got if r.n_links} == links
+
+
+def test_group_scores_and_disagreements_by_block_are_those_of_the_scored_pairs(spark, sf, monkeypatch):
+    groups, pairs = Q.exam_pairs(spark, sf)
+    exact, shape = pairs.withColumn("score", F.col("score").cast("decimal(18,6)")), (R.EXAM_N2, groups)
+    # The second parts rows of equal tokens, and joins others.
+    for grouping in (Q.exam_closure(groups), groups.select(F.col("group_id").alias("record_id"), (F.col("group_id") % 3).alias("group_id"))):
+        for cohesion in ("sum", "min"):
+            want = {r.group_id: float(r.score) for r in scoring.group_scores(exact, grouping, cohesion).collect()}
+            got = scoring.group_scores_by_block(*shape, grouping, Q.OVERLAP_SCORER, "gram_overlap", 6, cohesion).collect()
+            assert {r.group_id: float(r.score) for r in got} == want and len(got) == len(want) and any(want.values())
+        wrong = scoring.disagreements(pairs, grouping).first()[0]
+        assert scoring.disagreements_by_block(*shape, grouping, Q.OVERLAP_SCORER, "gram_overlap", 6).first()[0] == wrong
+
+    def none(*_, **__):
+        raise AssertionError("pairs were made")
+
+    monkeypatch.setattr("noisyrank.operators.scoring.block_pairs", none)
+    for name in ("disagreements", "group_scores", "group_scores_weakest"):
+        assert Q.QUERIES[name](spark, sf).count() > 0
