@@ -210,3 +210,11 @@ def test_group_scores_and_disagreements_by_block_are_those_of_the_scored_pairs(s
     monkeypatch.setattr("noisyrank.operators.scoring.block_pairs", none)
     for name in ("disagreements", "group_scores", "group_scores_weakest"):
         assert Q.QUERIES[name](spark, sf).count() > 0
+
+
+def test_balls_by_block_are_those_of_the_scored_pairs(spark, sf, monkeypatch):
+    groups, pairs = Q.exam_pairs(spark, sf)
+    want = {tuple(r) for r in baselines.pivot_grouping(pairs, groups).collect()}
+    monkeypatch.setattr(blocks, "TILE", 7)
+    monkeypatch.setattr("noisyrank.operators.scoring.block_pairs", None)  # no pair is made
+    assert {tuple(r) for r in Q.QUERIES["pivot_grouping"](spark, sf).collect()} == want and len({g for _, g in want}) < len(want)
