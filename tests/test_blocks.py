@@ -218,3 +218,21 @@ def test_balls_by_block_are_those_of_the_scored_pairs(spark, sf, monkeypatch):
     monkeypatch.setattr(blocks, "TILE", 7)
     monkeypatch.setattr("noisyrank.operators.scoring.block_pairs", None)  # no pair is made
     assert {tuple(r) for r in Q.QUERIES["pivot_grouping"](spark, sf).collect()} == want and len({g for _, g in want}) < len(want)
+
+
+def test_canopy_makes_no_pairs_of_copies_and_closes_them_alike(spark, monkeypatch):
+    rng = random.Random(12)
+    names = ["anna maria lopez", "ana maria lopez", "anna mariya lopez", "john smith", "jon smith", "x", "", None, "peter paul", "mary"]
+    rows = [(i, 1.0 + rng.randrange(5), (rng.choice(names), rng.choice(["1", "2", None]), "s", rng.choice(["d", "e", None]))) for i in range(160)]
+    mentions = spark.createDataFrame(rows, "record_id long, weight double, rep struct<name:string, class:string, school:string, birth_date:string>")
+    rule = R.EXAMS_BY_NAME[-1].maybe
+    # Under the second scorer copies are no positive pair, unless another row links them.
+    for scorer in (Q.EXAM_SCORER, scoring.WeightedScorer({"edits": R.EXAM_FEATURES["edits"]}, {"edits": 1.0}, -0.5)):
+        nodes = baselines.as_groups(mentions)
+        want = baselines.heaviest(nodes, baselines.closure_grouping(scorer.of_rule(rule, nodes), nodes), 200).collect()
+        seen = []
+        of_rule = scoring.PairScorer.of_rule
+        monkeypatch.setattr(scoring.PairScorer, "of_rule", lambda self, r, n, id_col="group_id": seen.append(n.count()) or of_rule(self, r, n, id_col))  # noqa: B023
+        assert baselines.canopy_topk(mentions, rule, scorer, 200).collect() == want
+        assert seen[0] == len({r[2] for r in rows}) < 160 and len(want) > 10
+        monkeypatch.undo()
